@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tightgraph.llm import simhash
+from tightgraph.llm import divergence, media, mixing, simhash
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -19,10 +19,36 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classes.select("doc_id", simhash.fingerprint_hex(F.col("code")).alias("fingerprint"), "component_id")
 
 
+def op2_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    stored = media.pack_texts(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    seen = media.analyse(stored)
+    feature = F.concat_ws(":", F.concat_ws("x", "width", "height"), "thumb_hash", "thumb_sha256")
+    return seen.select(
+        "doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256",
+        feature.alias("feature"), "width", "height",
+    )
+
+
+def op6_distribution_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
+    judged = divergence.judge(_table(spark, sf_dir, "documents"))
+    return judged.select(
+        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept",
+        F.round("char_distance", 6).alias("char_distance"), F.round("word_distance", 6).alias("word_distance"),
+    )
+
+
+def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    chosen = mixing.select_blocks(_table(spark, sf_dir, "documents"))
+    return chosen.select("doc_id", "size", "source_size", "target", "taken")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
     for f in (
         op1_simhash_near_dedup,
+        op2_media_columns,
+        op6_distribution_divergence,
+        op10_source_mixing,
     )
 }
 
