@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tightgraph.llm import divergence, media, mixing, simhash
+from tightgraph.llm import divergence, langid, media, mixing, pieces, simhash
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,6 +29,17 @@ def op2_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    coded = pieces.encode(_table(spark, sf_dir, "documents"))
+    return coded.select("doc_id", "n_pieces", "ids_sha256", "exact")
+
+
+def op5_language_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").withColumn("held_out", langid.held_out(F.col("doc_id")))
+    profiles = langid.fit(docs.where("NOT held_out"))
+    return langid.predict(docs, profiles, keep=("doc_id", "held_out"))
+
+
 def op6_distribution_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = divergence.judge(_table(spark, sf_dir, "documents"))
     return judged.select(
@@ -47,6 +58,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     for f in (
         op1_simhash_near_dedup,
         op2_media_columns,
+        op4_sentencepiece,
+        op5_language_profiles,
         op6_distribution_divergence,
         op10_source_mixing,
     )
