@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tightgraph.llm import divergence, langid, media, mixing, pieces, simhash
+from tightgraph.llm import divergence, langid, media, mixing, pieces, simhash, sitetree
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,6 +48,11 @@ def op6_distribution_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op9_site_style_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    texts = sitetree.extract(_table(spark, sf_dir, "pages"))
+    return texts.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
 def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     chosen = mixing.select_blocks(_table(spark, sf_dir, "documents"))
     return chosen.select("doc_id", "size", "source_size", "target", "taken")
@@ -61,6 +66,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op4_sentencepiece,
         op5_language_profiles,
         op6_distribution_divergence,
+        op9_site_style_tree,
         op10_source_mixing,
     )
 }
