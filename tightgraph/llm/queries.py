@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tightgraph.llm import divergence, langid, media, mixing, pieces, simhash, sitetree
+from tightgraph.llm import divergence, langid, media, mixing, ordinal, pieces, pii, rollups, simhash, sitetree
+from tightgraph.session import shared_folder
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,6 +31,19 @@ def op2_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def graded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Labelled documents with a grade: 0 toxic or poor and toxic, 1 poor but harmless, 2 good and harmless."""
+    labels = _table(spark, sf_dir, "labels").select("doc_id", "quality", "toxic")
+    grade = F.when(F.col("toxic") == 1, 0).otherwise(1 + F.col("quality")).cast("int")
+    return _table(spark, sf_dir, "documents").join(labels, "doc_id").select("doc_id", "text", grade.alias("grade"))
+
+
+def op3_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    model = ordinal.fit(graded(spark, sf_dir))
+    scored = ordinal.score(_table(spark, sf_dir, "documents"), model, at_least=2)
+    return scored.select("doc_id", "expected_grade", "tail_probability", (F.col("tail_probability") >= 0.5).alias("selected"))
+
+
 def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     coded = pieces.encode(_table(spark, sf_dir, "documents"))
     return coded.select("doc_id", "n_pieces", "ids_sha256", "exact")
@@ -48,6 +63,26 @@ def op6_distribution_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op7_token_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents inserted, one residue class revised to its lower-cased text, one deleted, and every batch sent twice."""
+    store = rollups.RollupStore(spark, f"{shared_folder(spark)}/rollups-{uuid.uuid4().hex}")
+    counters = {"words@1": rollups.word_counter, "byte_bpe_50k@1": rollups.BytePairCounter()}
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "source", "lang", "text")
+    revised = docs.where("doc_id % 10 = 3")
+    batches = {
+        "0-insert": docs.withColumn("op", F.lit("insert")),
+        "1-revise": revised.withColumn("op", F.lit("revise_from")).unionByName(revised.withColumn("text", F.lower("text")).withColumn("op", F.lit("revise_to"))),
+        "2-delete": docs.where("doc_id % 10 = 7").withColumn("op", F.lit("delete")),
+    }
+    for batch_id, changes in [*batches.items(), *batches.items()]:
+        store.commit(batch_id, changes, counters)
+    return store.totals()
+
+
+def op8_skip_chain_field(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.detect(_table(spark, sf_dir, "documents"))
+
+
 def op9_site_style_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     texts = sitetree.extract(_table(spark, sf_dir, "pages"))
     return texts.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
@@ -63,9 +98,12 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     for f in (
         op1_simhash_near_dedup,
         op2_media_columns,
+        op3_ordinal_quality,
         op4_sentencepiece,
         op5_language_profiles,
         op6_distribution_divergence,
+        op7_token_rollups,
+        op8_skip_chain_field,
         op9_site_style_tree,
         op10_source_mixing,
     )
