@@ -146,16 +146,16 @@ def viterbi(model: PieceModel, units: list[str]) -> list[tuple[int, ...]]:
     n, size = len(units), len(units[0])
     hashes = _prefix_hashes(_points(units))
     found: list[tuple[int, np.ndarray, np.ndarray]] = []
-    power, by_length = np.uint64(1), model.by_length
+    power, by_length = 1, model.by_length
     for length in range(1, min(size, max(by_length, default=1)) + 1):
-        power = power * _BASE
+        power = power * int(_BASE) % (1 << 64)
         if length not in by_length and length > 1:
             continue
         score = np.full((n, size - length + 1), -np.inf)
         ids = np.full((n, size - length + 1), -1, np.int64)
         if length in by_length:
             keys, piece, value = by_length[length]
-            want = hashes[:, length:] - hashes[:, :-length] * power
+            want = hashes[:, length:] - hashes[:, :-length] * np.uint64(power)
             at = np.minimum(np.searchsorted(keys, want.ravel()), len(keys) - 1).reshape(want.shape)
             hit = keys[at] == want
             score[hit], ids[hit] = value[at[hit]], piece[at[hit]]
