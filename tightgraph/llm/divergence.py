@@ -59,25 +59,26 @@ def words_of(text: Column) -> Column:
     return F.filter(F.split(text, SPACE), lambda w: w != "")
 
 
-def _repeat_words(words: Column, windows: Column) -> Column:
-    """Words that lie in a 3-word window found twice or more.
-
-    Windows are sorted by hash; those equal to a neighbour repeat. Their positions in
-    order, each counting the words up to the next such window or three, add up.
-    """
+def _placed(windows: Column) -> Column:
+    """Windows with their positions, sorted by hash; null if none repeats."""
     placed = F.sort_array(F.transform(windows, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
-    again = F.filter(
-        F.zip_with(
-            F.zip_with(placed, F.slice(placed, 2, F.size(placed)), lambda a, b: F.struct(a.alias("a"), b.alias("b"))),
-            F.concat(F.array(F.lit(None).cast("struct<h:bigint,i:int>")), placed),
-            lambda pair, before: F.when((pair["a"]["h"] == pair["b"]["h"]) | (pair["a"]["h"] == before["h"]), pair["a"]["i"]),
-        ),
-        lambda i: i.isNotNull(),
+    return F.when(F.size(F.array_distinct(windows)) < F.size(windows), placed)
+
+
+def _repeated(placed: Column) -> Column:
+    """Positions in order of the windows that are equal to a neighbour in the sorted list."""
+    flagged = F.zip_with(
+        F.zip_with(placed, F.slice(placed, 2, F.size(placed)), lambda a, b: F.struct(a.alias("a"), b.alias("b"))),
+        F.concat(F.array(F.lit(None).cast("struct<h:bigint,i:int>")), placed),
+        lambda pair, before: F.when((pair["a"]["h"] == pair["b"]["h"]) | (pair["a"]["h"] == before["h"]), pair["a"]["i"]),
     )
-    order = F.sort_array(again)
+    return F.sort_array(F.filter(flagged, lambda i: i.isNotNull()))
+
+
+def _covered(order: Column) -> Column:
+    """Words in those windows: each counts up to the next such window, or three."""
     steps = F.zip_with(order, F.slice(order, 2, F.size(order)), lambda a, b: F.when(b.isNull(), 3).otherwise(F.least(b - a, F.lit(3))))
-    total = F.aggregate(steps, F.lit(0), lambda acc, x: acc + x)
-    return F.when(F.size(F.array_distinct(windows)) == F.size(windows), 0).otherwise(total).cast("long")
+    return F.coalesce(F.aggregate(steps, F.lit(0), lambda acc, x: acc + x), F.lit(0)).cast("long")
 
 
 def features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rules: DivergenceRules = DivergenceRules()) -> DataFrame:
@@ -107,7 +108,7 @@ def features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", la
         "word_chars",
         (F.col("word_chars") - F.col("plain")).cast("long").alias("n_symbols"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
-        _repeat_words(F.col("words"), F.col("windows")).alias("n_repeat_words"),
+        _placed(F.col("windows")).alias("placed"),
         F.filter("words", lambda w: w.isin(known)).alias("common"),
         F.element_at(table, F.col("lang")).alias("list"),
         "rest",
@@ -118,14 +119,17 @@ def features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", la
         sizes.append((F.length(left) - F.length(fewer)).cast("double"))
         left = fewer
     hits = F.transform("list", lambda k: F.size(F.filter("common", lambda c: c == k)).cast("double"))
+    # Each step of the repeat count stands in a projection of its own, so that no step is evaluated twice.
     return out.select(
-        *[c for c in out.columns if c not in ("rest", "common", "list")],
+        *[c for c in out.columns if c not in ("rest", "common", "list", "placed")],
+        _repeated(F.col("placed")).alias("order"),
         F.array(*sizes, F.length(left).cast("double")).alias("char_hist"),
         hits.alias("hits"),
     ).select(
         "*",
+        _covered(F.col("order")).alias("n_repeat_words"),
         F.concat("hits", F.array(F.col("n_words").cast("double") - F.aggregate("hits", F.lit(0.0), lambda a, x: a + x))).alias("word_hist"),
-    ).drop("hits")
+    ).drop("hits", "order")
 
 
 def jensen_shannon(p: Column, q: Column) -> Column:
