@@ -8,6 +8,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf
 
 from tightgraph.algos.flow import Linked
@@ -111,11 +112,15 @@ def quadtree_bits(edges: DataFrame, n: int) -> DataFrame:
     return cells.agg((4 * F.count(F.lit(1))).alias("bits"))
 
 
-@pandas_udf("long")
-def zlib_len(payload: pd.Series) -> pd.Series:
+def _zlib_series(payload: pd.Series) -> pd.Series:
     return payload.map(lambda b: len(zlib.compress(bytes(b), 6)))
 
 
+def zlib_len(payload):
+    """Arrow function: compressed size of a binary column."""
+    return pandas_udf(_zlib_series, T.LongType())(payload)
+
+
 def lzw_bits(raw: bytes, max_bits: int = 16) -> int:
     """Bits that LZW with a growing code width takes."""
     table = {bytes([k]): k for k in range(256)}

@@ -10,6 +10,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf
 
 
@@ -122,16 +123,24 @@ def decode_list(vid: int, raw: bytes) -> np.ndarray:
     return values
 
 
-@pandas_udf("binary")
-def varint_encode(vid: pd.Series, nbrs: pd.Series) -> pd.Series:
+def _encode_series(vid: pd.Series, nbrs: pd.Series) -> pd.Series:
     return pd.Series([encode_list(v, x) for v, x in zip(vid, nbrs)])
 
 
-@pandas_udf("array<long>")
-def varint_decode(vid: pd.Series, payload: pd.Series) -> pd.Series:
+def _decode_series(vid: pd.Series, payload: pd.Series) -> pd.Series:
     return pd.Series([decode_list(v, x) for v, x in zip(vid, payload)])
 
 
+def varint_encode(vid, nbrs) -> Column:
+    """Arrow function: the bytes of a list."""
+    return pandas_udf(_encode_series, T.BinaryType())(vid, nbrs)
+
+
+def varint_decode(vid, payload) -> Column:
+    """Arrow function: the list of some bytes."""
+    return pandas_udf(_decode_series, T.ArrayType(T.LongType()))(vid, payload)
+
+
 def encode_rows(rows: DataFrame) -> DataFrame:
     """``vid, n, payload, bits`` of ascending lists."""
     coded = rows.select("vid", F.size("nbrs").alias("n"), varint_encode("vid", "nbrs").alias("payload"))

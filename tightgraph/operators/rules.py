@@ -170,8 +170,13 @@ def merge_slices(graphs: list[CompressedGraph]) -> CompressedGraph:
 
 
 def dedup_bodies(g: CompressedGraph) -> CompressedGraph:
-    """One rule for equal bodies of first-round rules in different slices; later rounds follow."""
-    rules, rows = g.rules, g.rows
+    """Equal bodies of different slices become one rule, rounds in order so that later bodies can meet.
+
+    The result is one slice: its rules are looked up whatever the slice of a list.
+    """
+    key = F.lit(0).alias("slice")
+    rows = g.rows.select(key, "vid", "nbrs")
+    rules = cut_lineage(g.rules.drop("slice").select(key, *[c for c in g.rules.columns if c != "slice"]))
     last = rules.agg(F.max("round")).first()[0] or 0
     for number in range(1, last + 1):
         level = rules.where(F.col("round") == number)
