@@ -1,8 +1,8 @@
 """Registered queries of the engine and their SQL."""
 
-from tightgraph.workloads import graph
+from tightgraph.workloads import graph, relational, stream
 from tightgraph.workloads.graph import flagship
 
-QUERIES = dict(graph.QUERIES)
-ORACLE_SQL = dict(graph.ORACLE_SQL)
+QUERIES = graph.QUERIES | relational.QUERIES | stream.QUERIES
+ORACLE_SQL = graph.ORACLE_SQL | relational.ORACLE_SQL | stream.ORACLE_SQL
 __all__ = ["ORACLE_SQL", "QUERIES", "flagship"]

@@ -130,7 +130,7 @@ register(
 register(
     "w_pair_bound",
     lambda spark, sf_dir: spark.createDataFrame([(n, k, slicing.pair_bound(n), slicing.pair_bound(n, k)) for n in (100, 2100) for k in (10, 20, 100)], "n int, k int, overall long, in_slice long"),
-    "SELECT n, k, n * n // 2 AS overall, (floor(sqrt(2 * k))::BIGINT + 1) * n AS in_slice FROM (VALUES (100), (2100)) a(n), (VALUES (10), (20), (100)) b(k)",
+    "SELECT n, k, (n * n // 2)::BIGINT AS overall, (floor(sqrt(2 * k))::BIGINT + 1) * n AS in_slice FROM (VALUES (100), (2100)) a(n), (VALUES (10), (20), (100)) b(k)",
 )
 
 
