@@ -9,7 +9,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Texts are worked on in runs of about so many bytes, so memory does not follow the batch size of the session.
-RUN_BYTES = 4 << 20
+RUN_BYTES = 1 << 20
 
 
 def runs(batch: pa.RecordBatch, column: str, limit: int = RUN_BYTES) -> Iterator[pa.RecordBatch]:

@@ -31,6 +31,8 @@ UNKNOWN = "und"
 PROFILE_SIZE = 300
 MAX_LANGUAGES = 2000
 _BLANK = 32
+#: N-gram keys take some hundred bytes for each byte of text, so runs are short.
+_RUN = 1 << 18
 _SPREAD = 16
 
 
@@ -101,7 +103,7 @@ def _ranked(group: np.ndarray, gram: np.ndarray, count: np.ndarray, size: int) -
 
 def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for part in runs(batch, "text"):
+        for part in runs(batch, "text", _RUN):
             names, group = np.unique(np.array(part.column("lang").to_pylist(), dtype=object).astype(str), return_inverse=True)
             own, gram, count = _gram_counts(part.column("text").to_pylist(), group)
             yield pa.RecordBatch.from_arrays([pa.array(names[own].tolist(), pa.string()), pa.array(gram), pa.array(count.astype(np.int64))], ["lang", "gram", "n"])
@@ -157,7 +159,7 @@ def _predict_batches(profiles: Profiles):
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keys = [n for n in batch.schema.names if n != "text"]
-            for part in runs(batch, "text"):
+            for part in runs(batch, "text", _RUN):
                 texts = [t or "" for t in part.column("text").to_pylist()]
                 far = distances(texts, profiles) if profiles.languages else np.ones((len(texts), 1))
                 best = far.argmin(axis=1)
@@ -190,7 +192,7 @@ def accept(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", id_c
 def _filtered(docs: DataFrame, profiles: Profiles, text_col: str, min_score: float) -> DataFrame:
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in runs(batch, text_col):
+            for part in runs(batch, text_col, _RUN):
                 texts = [t or "" for t in part.column(text_col).to_pylist()]
                 lowest = distances(texts, profiles).min(axis=1) if profiles.languages else np.ones(len(texts))
                 yield part.filter(pa.array((lowest < 1) & (1 - lowest >= min_score)))
