@@ -73,7 +73,7 @@ def sainte_lague(votes: np.ndarray, seats: int, most: np.ndarray) -> np.ndarray:
             low = middle
         else:
             high = middle
-    given = np.minimum(np.floor(votes / high + 0.5).astype(np.int64), most)
+    given = np.minimum(np.floor(votes / high + 0.5), most).astype(np.int64)
     queue = [(-votes[k] / (2 * given[k] + 1), k) for k in range(len(votes)) if given[k] < most[k] and votes[k] > 0]
     heapq.heapify(queue)
     for _ in range(seats - int(given.sum())):
