@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tightgraph.llm import divergence, langid, media, mixing, ordinal, pieces, pii, rollups, simhash, sitetree
+from tightgraph.llm.sql import ORACLE_SQL
 from tightgraph.session import shared_folder
 
 
@@ -90,7 +91,7 @@ def op9_site_style_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     chosen = mixing.select_blocks(_table(spark, sf_dir, "documents"))
-    return chosen.select("doc_id", "size", "source_size", "target", "taken")
+    return chosen.select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), "taken")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -109,4 +110,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     )
 }
 
-ORACLE_SQL: dict[str, str] = {}
+__all__ = ["ORACLE_SQL", "QUERIES", "graded"]
