@@ -223,6 +223,14 @@ def test_pieces_are_best_and_exact(texts):
     assert pieces._solve_long(model, long) == pieces.viterbi(model, [long])[0]
 
 
+def test_merges_are_the_public_ids(texts):
+    raw = open(pieces.DEFAULT_MODEL, "rb").read()
+    encoder = pieces.Encoder(pieces.PieceModel.load(raw), "merges")
+    public = sentencepiece.SentencePieceProcessor(model_proto=raw)
+    sample = [*texts.values(), "", " ", "  two  blanks ", "日本語 🎉\n\tx", "z" * 400, "Ünïcödé" * 30]
+    assert [c.tolist() for c in encoder.encode(sample)] == public.encode(sample)
+
+
 def test_decoding_frame(spark, docs, texts):
     coded = pieces.encode(docs)
     assert {r.doc_id: r.text for r in pieces.decode(coded).collect()} == texts

@@ -10,7 +10,8 @@ start, a character that no piece covers costs ten more than the worst piece and
 in byte pieces, as the public library does for models of the unigram kind.
 
 A model file of the BPE kind gives the pieces and their scores; its best-scoring
-segmentation is what is returned here, not the order of merges (see README).
+segmentation is the default here. ``method="merges"`` gives the ids that the public library
+gives for such a file, by merging pairs of equally long units in step (see README).
 
 Defined cases: null and empty texts have no pieces; decoding gives back the text exactly,
 but for a literal U+2581, which is the blank mark; repeated rows repeat; extra columns are
@@ -193,6 +194,66 @@ def viterbi(model: PieceModel, units: list[str]) -> list[tuple[int, ...]]:
     return [tuple(x) for x in result]
 
 
+def merge_pairs(model: PieceModel, units: list[str]) -> list[tuple[int, ...]]:
+    """Byte-pair merges of units of one length, all advancing together.
+
+    Every unit merges its best-scoring neighbouring pair, the leftmost of equals, until no
+    pair is a piece. Only the pairs beside a merge are looked up again.
+    """
+    n, size = len(units), len(units[0])
+    hashes = _prefix_hashes(_points(units))
+    powers = np.array([pow(int(_BASE), k, 1 << 64) for k in range(size + 1)], np.uint64)
+    after = np.tile(np.arange(1, size + 1), (n, 1))  # end of the symbol that starts here
+    before = np.tile(np.arange(-1, size - 1), (n, 1))  # start of the symbol before
+    gain = np.full((n, size), -np.inf)
+
+    def look(rows: np.ndarray, start: np.ndarray) -> None:
+        middle = after[rows, start]
+        ok = middle < size
+        gain[rows[~ok], start[~ok]] = -np.inf
+        rows, start = rows[ok], start[ok]
+        end = after[rows, middle[ok]]
+        want = hashes[rows, end] - hashes[rows, start] * powers[end - start]
+        value = np.full(len(rows), -np.inf)
+        for length in np.unique(end - start).tolist():
+            if length in model.by_length:
+                keys, _, score = model.by_length[length]
+                mine = np.flatnonzero(end - start == length)
+                at = np.minimum(np.searchsorted(keys, want[mine]), len(keys) - 1)
+                hit = keys[at] == want[mine]
+                value[mine[hit]] = score[at[hit]]
+        gain[rows, start] = value
+
+    every = np.arange(n)
+    for k in range(size):
+        look(every, np.full(n, k))
+    rows = every
+    while len(rows):
+        best = gain[rows].argmax(axis=1)
+        go = gain[rows, best] > -np.inf
+        rows, best = rows[go], best[go]
+        if not len(rows):
+            break
+        middle = after[rows, best]
+        end = after[rows, middle]
+        after[rows, best] = end
+        gain[rows, middle] = -np.inf
+        inner = end < size
+        before[rows[inner], end[inner]] = best[inner]
+        look(rows, best)
+        left = before[rows, best]
+        look(rows[left >= 0], left[left >= 0])
+    out = []
+    for unit, ends in zip(units, after.tolist()):
+        ids, k = [], 0
+        while k < size:
+            found = model.lookup.get(unit[k : ends[k]], -1)
+            ids += [found] if found >= 0 else _spell(model, unit[k : ends[k]])
+            k = ends[k]
+        out.append(tuple(ids))
+    return out
+
+
 def _solve_long(model: PieceModel, unit: str) -> tuple[int, ...]:
     longest = max(model.by_length, default=1)
     best, back = [0.0] + [-np.inf] * len(unit), [(0, -1)] * (len(unit) + 1)
@@ -214,10 +275,17 @@ def _solve_long(model: PieceModel, unit: str) -> tuple[int, ...]:
 
 
 class Encoder:
-    """Encodes and decodes texts with one model; remembers the units it has met."""
+    """Encodes and decodes texts with one model; remembers the units it has met.
 
-    def __init__(self, model: PieceModel):
+    ``method`` is viterbi, the best-scoring segmentation, or merges, the order in which the
+    public library joins pairs for models of the BPE kind.
+    """
+
+    def __init__(self, model: PieceModel, method: str = "viterbi"):
+        if method not in ("viterbi", "merges"):
+            raise ValueError(f"unknown method {method}")
         self.model, self.known = model, {}
+        self.solve = viterbi if method == "viterbi" else merge_pairs
         self.cut = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall if model.cuttable else lambda t: [t] if t else []
 
     def _units(self, text: str) -> list[str]:
@@ -235,14 +303,15 @@ class Encoder:
         fresh = {u for units in cut for u in units}.difference(self.known)
         lengths: dict[int, list[str]] = {}
         for u in sorted(fresh):
-            if len(u) > LONG_UNIT:
+            if len(u) > LONG_UNIT and self.solve is viterbi:
                 self.known[u] = _solve_long(self.model, u)
             else:
                 lengths.setdefault(len(u), []).append(u)
         for units in lengths.values():
-            for k in range(0, len(units), 4096):
-                part = units[k : k + 4096]
-                self.known.update(zip(part, viterbi(self.model, part)))
+            step = max(1, 400_000 // (16 * len(units[0])))  # rows that fit a few megabytes
+            for k in range(0, len(units), step):
+                part = units[k : k + step]
+                self.known.update(zip(part, self.solve(self.model, part)))
         out = []
         for units in cut:
             ids = array("i")
@@ -257,15 +326,15 @@ class Encoder:
 
 
 @lru_cache(maxsize=2)
-def _encoder(key: str, raw: bytes) -> Encoder:
-    return Encoder(PieceModel.load(raw))
+def _encoder(key: str, raw: bytes, method: str = "viterbi") -> Encoder:
+    return Encoder(PieceModel.load(raw), method)
 
 
-def _encode_batches(raw: bytes, keep: int):
+def _encode_batches(raw: bytes, keep: int, method: str):
     key = hashlib.sha256(raw).hexdigest()
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = _encoder(key, raw)
+        encoder = _encoder(key, raw, method)
         for batch in batches:
             for part in runs(batch, "text"):
                 texts = part.column("text").to_pylist()
@@ -284,7 +353,7 @@ def _encode_batches(raw: bytes, keep: int):
     return work
 
 
-def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), method: str = "viterbi") -> DataFrame:
     """The columns ``keep`` with ``n_pieces, piece_ids, ids_sha256`` and whether decoding gives the text back.
 
     The model file is read on the driver and travels with the tasks; vocabularies are of a
@@ -294,7 +363,7 @@ def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "te
         raw = file.read()
     rows = docs.select(*[F.col(k).alias(f"k{i}") for i, k in enumerate(keep)], F.col(text_col).cast("string").alias("text"))
     kinds = "".join(f"k{i} {docs.schema[k].dataType.simpleString()}, " for i, k in enumerate(keep))
-    found = rows.mapInArrow(_encode_batches(raw, len(keep)), f"{kinds}n_pieces long, piece_ids array<int>, ids_sha256 string, exact boolean")
+    found = rows.mapInArrow(_encode_batches(raw, len(keep), method), f"{kinds}n_pieces long, piece_ids array<int>, ids_sha256 string, exact boolean")
     return found.select(*[F.col(f"k{i}").alias(k) for i, k in enumerate(keep)], "n_pieces", "piece_ids", "ids_sha256", "exact")
 
 
