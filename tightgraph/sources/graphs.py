@@ -158,11 +158,61 @@ def label(spark: SparkSession, sf_dir: str) -> Graph:
     return _edges(table(spark, sf_dir, "labels"), "quality", "2 + doc_id"), docs + 2
 
 
+def vec_knn(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2048) -> Graph:
+    """Each vector points to its ``k`` nearest by cosine.
+
+    Blocks of vectors meet blocks: a task holds two blocks and gives back the best ``k`` of
+    each left vector, so the rows shuffled are k for each vector and block, never all pairs.
+    """
+    import numpy as np
+    import pandas as pd
+
+    vectors = table(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("vec_id"), "embedding")
+    n = vectors.count()
+    blocks = max(1, -(-n // block))
+    placed = vectors.withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
+    meet = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))
+    left = placed.select(F.col("b").alias("x"), meet.alias("y"), F.lit(True).alias("ask"), "vec_id", "embedding")
+    right = placed.select(meet.alias("x"), F.col("b").alias("y"), F.lit(False).alias("ask"), "vec_id", "embedding")
+
+    def near(pdf: pd.DataFrame) -> pd.DataFrame:
+        unit = np.stack(pdf["embedding"].to_numpy()).astype(np.float64)
+        unit /= np.maximum(np.linalg.norm(unit, axis=1, keepdims=True), 1e-30)
+        ask, ids = pdf["ask"].to_numpy(), pdf["vec_id"].to_numpy()
+        own, other = ids[ask], ids[~ask]
+        if not len(own) or not len(other):
+            return pd.DataFrame({"src": [], "dst": [], "score": []}).astype({"src": "int64", "dst": "int64", "score": "float64"})
+        score = np.round(unit[ask] @ unit[~ask].T, 9)
+        score[own[:, None] == other[None, :]] = -np.inf
+        order = np.lexsort((np.broadcast_to(other, score.shape), -score), axis=1)[:, :k]
+        rows = pd.DataFrame({"src": np.repeat(own, order.shape[1]), "dst": other[order].ravel(), "score": np.take_along_axis(score, order, 1).ravel()})
+        return rows[np.isfinite(rows["score"])]
+
+    best = left.unionByName(right).groupBy("x", "y").applyInPandas(near, "src long, dst long, score double")
+    top = Window.partitionBy("src").orderBy(F.desc("score"), "dst")
+    return best.withColumn("r", F.row_number().over(top)).where(F.col("r") <= k).select("src", "dst"), n
+
+
+def bench_doc(spark: SparkSession, sf_dir: str, width: int = 8) -> Graph:
+    """A benchmark item points to every document that shares a run of ``width`` words with it."""
+    items = _rows(spark, sf_dir, "benchmark")[0]
+    docs = _rows(spark, sf_dir, "documents")[0]
+
+    def runs(name: str, key: str) -> DataFrame:
+        words = F.filter(F.split(F.lower("text"), "[^a-z]+"), lambda w: w != "")
+        starts = F.sequence(F.lit(1), F.size("w") - width + 1)
+        cut = table(spark, sf_dir, name).select(F.col(key).alias("k"), words.alias("w")).where(F.size("w") >= width)
+        return cut.select("k", F.explode(F.transform(starts, lambda p: F.array_join(F.slice("w", p, F.lit(width)), " "))).alias("run")).distinct()
+
+    shared = runs("benchmark", "item_id").withColumnRenamed("k", "item").join(runs("documents", "doc_id").withColumnRenamed("k", "doc"), "run")
+    return _edges(shared, "item", f"{items} + doc"), items + docs
+
+
 BUILDERS: dict[str, Callable[[SparkSession, str], Graph]] = {
     f.__name__: f
     for f in (
         part_supp, cust_supp, cust_part, order_supp, order_part, supp_supp, copurchase, user_next, user_hour,
-        doc_word, doc_word_abc, doc_line, page_link, page_host, hierarchy, conv, label,
+        doc_word, doc_word_abc, doc_line, page_link, page_host, hierarchy, conv, label, vec_knn, bench_doc,
     )
 }
 
@@ -212,5 +262,16 @@ SQL: dict[str, tuple[str, str]] = {
         "SELECT DISTINCT conv_id AS src, (SELECT max(conv_id) + 1 FROM conversations) + dense_rank() OVER (ORDER BY word) - 1 AS dst FROM (SELECT conv_id, unnest(string_split(text, ' ')) AS word FROM conversations) WHERE word <> ''",
         "(SELECT max(conv_id) + 1 FROM conversations) + (SELECT count(DISTINCT w) FROM (SELECT unnest(string_split(text, ' ')) AS w FROM conversations) WHERE w <> '')",
     ),
+    "vec_knn": (
+        "SELECT src, dst FROM (SELECT a.vec_id::BIGINT AS src, b.vec_id::BIGINT AS dst, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 9) DESC, b.vec_id) AS r "
+        "FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) WHERE r <= 10",
+        "(SELECT count(*) FROM embeddings)",
+    ),
+    "bench_doc": (
+        "WITH r AS (SELECT DISTINCT kind, k, array_to_string(w[p:p + 7], ' ') AS run FROM (SELECT kind, k, w, unnest(range(1, len(w) - 6)) AS p FROM (SELECT kind, k, list_filter(string_split_regex(lower(text), '[^a-z]+'), lambda x: x <> '') AS w "
+        "FROM (SELECT 0 AS kind, item_id AS k, text FROM benchmark UNION ALL SELECT 1, doc_id, text FROM documents)))) "
+        "SELECT DISTINCT a.k AS src, (SELECT count(*) FROM benchmark) + b.k AS dst FROM r a JOIN r b ON a.run = b.run WHERE a.kind = 0 AND b.kind = 1",
+        "(SELECT count(*) FROM benchmark) + (SELECT count(*) FROM documents)",
+    ),
     "label": ("SELECT DISTINCT quality::BIGINT AS src, 2 + doc_id AS dst FROM labels WHERE quality IS NOT NULL", "(SELECT count(*) + 2 FROM documents)"),
 }

@@ -294,7 +294,7 @@ def _roundtrip(graph: str, config: CompressionConfig):
 
 for _g, _c in (
     ("part_supp", CompressionConfig()), ("page_link", CompressionConfig(n_slices=4)), ("order_part", CompressionConfig()), ("hierarchy", CompressionConfig(filter_mode="cascade")),
-    ("user_next", CompressionConfig(filter_mode="none")), ("label", CompressionConfig(budget_words=30_000)),
+    ("user_next", CompressionConfig(filter_mode="none")), ("label", CompressionConfig(budget_words=30_000)), ("vec_knn", CompressionConfig(min_freq=2)), ("bench_doc", CompressionConfig()),
 ):
     register(f"w_roundtrip_{_g}", _roundtrip(_g, _c), f"WITH {_sql(_g)} SELECT src, dst FROM e")
 
