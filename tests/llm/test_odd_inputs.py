@@ -15,7 +15,7 @@ def run_all(spark, docs, folder):
     store = rollups.RollupStore(spark, folder)
     store.commit("one", docs.withColumn("op", F.lit("insert")), {"words@1": rollups.word_counter})
     return {
-        "simhash": simhash.near_duplicate_classes(docs), "media": media.analyse(media.pack_texts(docs)), "ordinal": ordinal.score(docs, ordinal.fit(rated), 2),
+        "simhash": simhash.near_duplicate_classes(docs), "media": media.analyse(media.pack_texts(docs)), "ordinal": ordinal.score(docs, ordinal.fit(docs, rated), 2),
         "pieces": pieces.encode(docs), "langid": langid.predict(docs, langid.fit(docs)), "divergence": divergence.judge(docs), "rollups": store.totals(),
         "pii": pii.detect(docs), "sitetree": sitetree.extract(pages), "mixing": mixing.select_blocks(docs),
     }

@@ -177,7 +177,7 @@ def test_ordinal_recovers_grades(spark):
         words = [rng.choice(["bad", "poor", "awful"] if rng.random() > grade / 2 else ["fine", "good", "great"]) for _ in range(30)] + [rng.choice("abcdefgh") for _ in range(20)]
         rows.append((k, " ".join(words), grade))
     frame = spark.createDataFrame(rows, "doc_id long, text string, grade int")
-    model = ordinal.fit(frame.where("doc_id < 600"))
+    model = ordinal.fit(frame.drop("grade"), frame.where("doc_id < 600").select("doc_id", "grade"))
     assert (np.diff(model.thresholds) > 0).all()
     got = {r.doc_id: r for r in ordinal.score(frame.where("doc_id >= 600"), model, 2).collect()}
     truth = np.array([rows[k][2] for k in sorted(got)])
@@ -187,9 +187,9 @@ def test_ordinal_recovers_grades(spark):
 
 
 def test_quality_labels_held_out(spark):
-    rated = queries.graded(spark, "/root/testdata/sf0.01").cache()
-    model = ordinal.fit(rated.where("doc_id % 3 <> 0"))
-    got = ordinal.score(rated.where("doc_id % 3 = 0"), model, 1, keep=("doc_id", "grade")).toPandas()
+    docs, rated = spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), queries.grades(spark, "/root/testdata/sf0.01")
+    model = ordinal.fit(docs, rated.where("doc_id % 3 <> 0"))
+    got = ordinal.score(docs.join(rated, "doc_id").where("doc_id % 3 = 0"), model, 1, keep=("doc_id", "grade")).toPandas()
     good, poor = got[got.grade == 2].expected_grade, got[got.grade < 2].expected_grade
     assert np.mean([(good > p).mean() for p in poor]) > 0.8
 

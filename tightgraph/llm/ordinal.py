@@ -6,7 +6,7 @@ expected grade and by the tail probability of reaching a chosen grade. Features
 square roots of word counts in ``2**BITS`` hash bins, scaled to unit length, so long texts
 do not weigh more; words count without case and edge punctuation.
 
-Weights are fitted on the driver from at most ``MAX_TRAIN_DOCS`` labelled documents, taken
+Weights are fitted on the driver from the documents of at most ``MAX_TRAIN_DOCS`` labels, taken
 in the order of a hash of their ids; everything else reads all rows.
 
 Defined cases: null and empty texts have no features and get the grades' base rates; rows
@@ -27,9 +27,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tightgraph.llm.batches import runs, utf8
+from tightgraph.llm.sampling import bounded_sample
 
 BITS = 16
-MAX_TRAIN_DOCS = 20_000
+MAX_TRAIN_DOCS = 5_000
 _EDGES = b".,;:!?\"'()[]{}<>|"
 
 
@@ -124,11 +125,17 @@ def fit_arrays(grade: np.ndarray, rows: list[tuple[np.ndarray, np.ndarray]], bit
     return OrdinalModel(weights, np.cumsum(np.concatenate([x[len(used) : len(used) + 1], np.exp(x[len(used) + 1 :])])), grades, bits)
 
 
-def fit(rated: DataFrame, text_col: str = "text", grade_col: str = "grade", id_col: str = "doc_id", max_docs: int = MAX_TRAIN_DOCS, bits: int = BITS) -> OrdinalModel | None:
-    """Fit on at most ``max_docs`` rows that have a grade."""
-    rows = rated.select(F.col(text_col).cast("string").alias("text"), F.col(grade_col).cast("int").alias("grade"), F.xxhash64(F.col(id_col), F.lit(7)).alias("turn"), F.col(id_col).alias("id"))
-    taken = rows.where("grade IS NOT NULL").orderBy("turn", "id", "grade").limit(max_docs).select("text", "grade")
-    got = taken.mapInArrow(_feature_batches(bits), "grade int, bins array<int>, weight array<float>").toPandas()
+def fit(docs: DataFrame, grades: DataFrame, text_col: str = "text", grade_col: str = "grade", id_col: str = "doc_id", max_docs: int = MAX_TRAIN_DOCS, bits: int = BITS) -> OrdinalModel | None:
+    """Fit on at most ``max_docs`` rows of ``grades`` and the texts of their documents.
+
+    The sample is taken from the narrow grades, so its size bounds what is broadcast to the
+    documents and texts are never shuffled.
+    """
+    rated = grades.select(F.col(id_col).alias("id"), F.col(grade_col).cast("int").alias("grade")).where("id IS NOT NULL AND grade IS NOT NULL")
+    taken = bounded_sample(rated, F.col("id"), max_docs)
+    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
+    rows = texts.join(F.broadcast(taken), "id").select("grade", "text").mapInArrow(_feature_batches(bits), "grade int, bins array<int>, weight array<float>")
+    got = rows.limit(2 * max_docs).toPandas()
     return fit_arrays(got["grade"].to_numpy(), [(np.asarray(b, np.int64), np.asarray(w, np.float64)) for b, w in zip(got["bins"], got["weight"])], bits)
 
 

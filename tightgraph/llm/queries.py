@@ -32,16 +32,16 @@ def op2_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-def graded(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Labelled documents with a grade: 0 toxic or poor and toxic, 1 poor but harmless, 2 good and harmless."""
-    labels = _table(spark, sf_dir, "labels").select("doc_id", "quality", "toxic")
+def grades(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Labels as grades: 0 toxic, 1 poor but harmless, 2 good and harmless."""
     grade = F.when(F.col("toxic") == 1, 0).otherwise(1 + F.col("quality")).cast("int")
-    return _table(spark, sf_dir, "documents").join(labels, "doc_id").select("doc_id", "text", grade.alias("grade"))
+    return _table(spark, sf_dir, "labels").select("doc_id", grade.alias("grade"))
 
 
 def op3_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    model = ordinal.fit(graded(spark, sf_dir))
-    scored = ordinal.score(_table(spark, sf_dir, "documents"), model, at_least=2)
+    docs = _table(spark, sf_dir, "documents")
+    model = ordinal.fit(docs, grades(spark, sf_dir))
+    scored = ordinal.score(docs, model, at_least=2)
     return scored.select("doc_id", "expected_grade", "tail_probability", (F.col("tail_probability") >= 0.5).alias("selected"))
 
 
@@ -110,4 +110,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     )
 }
 
-__all__ = ["ORACLE_SQL", "QUERIES", "graded"]
+__all__ = ["ORACLE_SQL", "QUERIES", "grades"]
