@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tightgraph.llm.batches import runs
+from tightgraph.llm.sampling import bounded_sample
 
 KINDS = ("email", "ip", "card", "phone")
 LABELS = ("plain", *KINDS)
@@ -297,8 +298,7 @@ def _sample_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 def fit(docs: DataFrame, text_col: str = "text", sample_docs: int = SAMPLE_DOCS, sample_tokens: int = SAMPLE_TOKENS, steps: int = 300) -> Field | None:
     """Pseudo-likelihood weights from at most ``sample_docs`` documents with digits or ``@``."""
     rows = docs.select(F.col(text_col).cast("string").alias("text")).where(F.col("text").rlike("@|[0-9]{2}"))
-    ordered = rows.orderBy(F.xxhash64("text"), "text").limit(sample_docs)
-    got = ordered.mapInArrow(_sample_batches, "label int, features array<int>, near array<int>, alike array<int>").limit(sample_tokens).toPandas()
+    got = bounded_sample(rows, F.col("text"), sample_docs).mapInArrow(_sample_batches, "label int, features array<int>, near array<int>, alike array<int>").limit(sample_tokens).toPandas()
     if not len(got) or not (got["label"] > 0).any():
         return None
     n, m, f = len(got), len(LABELS), len(_FEATURES)
