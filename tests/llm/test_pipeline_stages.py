@@ -5,6 +5,7 @@ from __future__ import annotations
 import itertools
 import random
 import re
+import zlib
 
 import numpy as np
 
@@ -78,3 +79,13 @@ def test_blocks_of_a_bucket(monkeypatch):
     got = [tuple(map(int, p)) for a, b, *_ in overlap._bucket_pairs(node, n, np.zeros(9, int), np.array([0, 5, 6]), 0.8) for p in zip(a, b)]
     want = [*itertools.combinations(range(5), 2), *itertools.combinations(range(6, 9), 2)]
     assert sorted(got) == want
+
+
+def test_language_stage_counts_all_rows(spark):
+    """A language whose only documents are in the third that op5 holds out has a profile all the same."""
+    english = "The river of the town and the road to the hill is that which it was for on are with be. " * 8
+    odd = "zq xv kj wq zx vk qj xw zzq xxv kkj wwq jq vx " * 8
+    rows = [(k, odd if zlib.crc32(str(k).encode()) % 3 == 1 else english) for k in range(30)]
+    frame = spark.createDataFrame([(k, t, "en" if t is english else "zz", "a", len(t)) for k, t in rows], COLUMNS)
+    kept = {r.doc_id for r in corpus_pipeline.identify_language(spark, frame, "").collect()}
+    assert kept == set(range(30))

@@ -183,9 +183,12 @@ def held_out(doc_id: Column) -> Column:
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit(""))) % 3 == 1
 
 
-def accept(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", min_score: float = 0.15, size: int = PROFILE_SIZE) -> DataFrame:
-    """The rows of ``docs`` whose text looks like one of the languages in it: not ``und``, score at least ``min_score``."""
-    profiles = fit(docs.where(~held_out(F.col(id_col))), text_col, lang_col, size)
+def accept(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", min_score: float = 0.15, size: int = PROFILE_SIZE) -> DataFrame:
+    """The rows of ``docs`` whose text looks like one of the languages in it: not ``und``, score at least ``min_score``.
+
+    Nothing is evaluated here, so the profiles count all rows that have a language.
+    """
+    profiles = fit(docs, text_col, lang_col, size)
     return _filtered(docs, profiles, text_col, min_score)
 
 
