@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -10,14 +12,15 @@ from tightgraph.operators.rules import pair_counts, replace_pairs
 from tightgraph.session import cut_lineage
 
 
-def serial_rules(adj: DataFrame, n: int, min_freq: int = 4, max_rules: int = 50) -> CompressedGraph:
-    """Most frequent pair first, one rule for each pass over all lists, ties by smallest ids.
+def serial_rules(adj: DataFrame, n: int, min_freq: int = 4) -> CompressedGraph:
+    """Most frequent pair first, one rule for each pass over all lists, ties by smallest ids,
+    until no pair is left that occurs ``min_freq`` times.
 
     Every rule costs a pass, so this is for small graphs: it is what the parallel rounds avoid.
     """
     rows = cut_lineage(adj.withColumn("slice", F.lit(0)).select("slice", "vid", "nbrs"))
     made = []
-    for number in range(max_rules):
+    for number in itertools.count():
         best = pair_counts(rows).where(F.col("freq") >= min_freq).orderBy(F.desc("freq"), "a", "b").limit(1).collect()
         if not best:
             break

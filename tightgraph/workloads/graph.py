@@ -630,7 +630,7 @@ register("w_sequence_gain", lambda s, d: engines.longest_gain(_adj(s, d, "page_l
 def w_serial_vs_progressive(spark, sf_dir):
     """Words left and passes taken: one rule for each pass against all frequent pairs in a round."""
     adj, n = _adj(spark, sf_dir, "supp_supp")
-    serial = engines.serial_rules(adj, n, max_rules=6)
+    serial = engines.serial_rules(adj, n)
     rounds = rules.compress(adj, n)
     out = []
     for name, g, passes in (("serial", serial, serial.rules.count()), ("progressive", rounds, 3)):
