@@ -100,6 +100,12 @@ def op_join_full(s, d):
     return c.join(p, F.col("c_nationkey") == F.col("s_nationkey"), "full").select(F.coalesce("c_nationkey", "s_nationkey").alias("nation"), "customers", "suppliers")
 
 
+@op("SELECT coalesce(l.doc_id, d.doc_id) AS doc_id, source, quality FROM labels l FULL JOIN documents d ON l.doc_id = d.doc_id")
+def op_join_full_whole(s, d):
+    labels = T(s, d, "labels").select(F.col("doc_id").alias("k"), "quality")
+    return labels.join(T(s, d, "documents").select("doc_id", "source"), F.col("k") == F.col("doc_id"), "full").select(F.coalesce("k", "doc_id").alias("doc_id"), "source", "quality")
+
+
 @op("SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_quantity >= 45)")
 def op_join_semi(s, d):
     big = T(s, d, "lineitem").where("l_quantity >= 45").select("l_orderkey")
@@ -155,6 +161,12 @@ def op_join_self_triangle(s, d):
     return e.alias("a").join(e.alias("b"), "s").where("a.p < b.p").groupBy(F.col("a.p").alias("a"), F.col("b.p").alias("b")).agg(F.count(F.lit(1)).alias("common"))
 
 
+@op("WITH e AS (SELECT DISTINCT l_partkey AS p, l_suppkey AS s FROM lineitem) SELECT a.p AS a, b.p AS b, count(*) AS common FROM e a JOIN e b ON a.s = b.s AND a.p < b.p GROUP BY ALL")
+def op_join_self_triangle_whole(s, d):
+    e = T(s, d, "lineitem").select(F.col("l_partkey").alias("p"), F.col("l_suppkey").alias("s")).distinct()
+    return e.alias("a").join(e.alias("b"), "s").where("a.p < b.p").groupBy(F.col("a.p").alias("a"), F.col("b.p").alias("b")).agg(F.count(F.lit(1)).alias("common"))
+
+
 # Aggregation ----------------------------------------------------------------------------
 
 
@@ -217,6 +229,11 @@ def op_agg_collect(s, d):
     return T(s, d, "lineitem").where("l_partkey < 200").groupBy(F.col("l_partkey").alias("vid")).agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_set("l_suppkey")), lambda x: x.cast("string"))).alias("nbrs"))
 
 
+@op("SELECT l_partkey AS vid, array_to_string(list_sort(list(DISTINCT l_suppkey)), ',') AS nbrs FROM lineitem GROUP BY l_partkey")
+def op_agg_collect_whole(s, d):
+    return T(s, d, "lineitem").groupBy(F.col("l_partkey").alias("vid")).agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_set("l_suppkey")), lambda x: x.cast("string"))).alias("nbrs"))
+
+
 @op("SELECT l_suppkey, arg_max(l_orderkey, (l_extendedprice, l_orderkey, l_linenumber)) AS heaviest FROM lineitem GROUP BY l_suppkey")
 def op_agg_maxby(s, d):
     return T(s, d, "lineitem").groupBy("l_suppkey").agg(F.max_by("l_orderkey", F.struct("l_extendedprice", "l_orderkey", "l_linenumber")).alias("heaviest"))
@@ -480,6 +497,13 @@ def op_udtf(s, d):
     return s.sql("SELECT vid, a, b FROM tg_adj_small, LATERAL tg_adjacent_pairs(nbrs)")
 
 
+@op(f"SELECT vid, nbrs[k] AS a, nbrs[k + 1] AS b FROM (SELECT vid, nbrs, unnest(range(1, len(nbrs))) AS k FROM {_ADJ})")
+def op_udtf_whole(s, d):
+    register_all(s)
+    _adjacency(s, d).createOrReplaceTempView("tg_adj_whole")
+    return s.sql("SELECT vid, a, b FROM tg_adj_whole, LATERAL tg_adjacent_pairs(nbrs)")
+
+
 @op("SELECT 'part_supp' AS graph, round(sum(log2(d)), 4) AS bits FROM (SELECT l_suppkey - lag(l_suppkey) OVER (PARTITION BY l_partkey ORDER BY l_suppkey) AS d FROM (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem)) WHERE d IS NOT NULL")
 def op_sql_surface(s, d):
     register_all(s)
