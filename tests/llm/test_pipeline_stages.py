@@ -7,10 +7,11 @@ import random
 import re
 import zlib
 
-import numpy as np
+import pyarrow as pa
+from pyspark.sql import functions as F
 
 import corpus_pipeline
-from tightgraph.llm import overlap
+from tightgraph.llm import overlap, simhash
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -65,20 +66,41 @@ def test_near_dedup_at_the_bound(spark):
     assert kept == kept_of(texts)
 
 
+def crowd(rng, copies, length, most_changes):
+    """Copies of one text with up to ``most_changes`` changed words each."""
+    words = [f"w{rng.randrange(10_000)}" for _ in range(length)]
+    for _ in range(copies):
+        other = list(words)
+        for at in rng.sample(range(length), rng.randrange(most_changes + 1)):
+            other[at] = f"c{rng.randrange(10_000)}"
+        yield " ".join(other)
+
+
+def test_near_dedup_of_a_crowd(spark, monkeypatch):
+    """Copies of one text, similar to some of the others only, in small blocks."""
+    monkeypatch.setattr(overlap, "BLOCK", 64)
+    monkeypatch.setattr(overlap, "GATHER", 200)
+    texts = dict(enumerate(crowd(random.Random(3), 150, 120, 7)))
+    frame = spark.createDataFrame([(k, t, "en", "a", len(t)) for k, t in texts.items()], COLUMNS)
+    kept = {r.doc_id for r in corpus_pipeline.drop_near_duplicates(spark, frame, "").collect()}
+    assert kept == kept_of(texts) and 1 < len(kept) < 100
+
+
+def test_cross_pairs_are_those_of_different_components():
+    rows = pa.table({"h": [1, 1, 1, 1, 2, 3, 3], "node": [1, 2, 3, 4, 5, 6, 7], "n": [10] * 7, "place": [0] * 7, "spare": [1] * 7, "rank": [1, 1, 2, 1, 1, 2, 2], "component": [1, 1, 3, 4, 5, 6, 7]})
+    found = {p for b in overlap._cross_pairs(0.8)(iter(rows.to_batches())) for p in zip(*(c.to_pylist() for c in b.columns))}
+    assert found == {(1, 3), (2, 3), (1, 4), (2, 4)}  # 3 and 4, 6 and 7: the smaller node's shingle is no first one
+
+
 def test_near_dedup_of_repeated_and_missing_ids(spark):
     one, two, three = ("a b c d e f g", "h i j k l m n", "o p q r s t u")
     rows = [(1, one), (2, two), (2, three), (1, one), (None, one), (None, "v w x y z"), (None, "V w x y z"), (3, None), (4, "")]
-    frame = spark.createDataFrame([(k, t, "en", "a", 1) for k, t in rows], COLUMNS)
-    kept = [(r.doc_id, (r.text or "").lower()) for r in corpus_pipeline.drop_near_duplicates(spark, frame, "").collect()]
-    assert sorted(k or 0 for k, _ in kept) == [0, 1, 2, 3] and (None, "v w x y z") in kept
-
-
-def test_blocks_of_a_bucket(monkeypatch):
-    monkeypatch.setattr(overlap, "BLOCK", 3)
-    node, n = np.arange(9), np.full(9, 10)
-    got = [tuple(map(int, p)) for a, b, *_ in overlap._bucket_pairs(node, n, np.zeros(9, int), np.array([0, 5, 6]), 0.8) for p in zip(a, b)]
-    want = [*itertools.combinations(range(5), 2), *itertools.combinations(range(6, 9), 2)]
-    assert sorted(got) == want
+    for stage in (corpus_pipeline.drop_near_duplicates, lambda s, d, _: simhash.keep_one(d)):
+        # Names that clash with whatever the stage adds.
+        frame = spark.createDataFrame([(*r, "en", "a", 1) for r in rows], COLUMNS).withColumns({c: F.lit(5) for c in ("class_id", "Class_Key", "key", "component", "n")})
+        out = stage(spark, frame.select("doc_id", "text", "lang", "source", "n_chars"), "") if stage is corpus_pipeline.drop_near_duplicates else stage(spark, frame, "")
+        kept = sorted((r.doc_id or 0, (r.text or "").lower()) for r in out.collect())
+        assert kept == [(0, "v w x y z"), (1, one), (2, two), (2, three), (3, "")]
 
 
 def test_language_stage_counts_all_rows(spark):

@@ -32,6 +32,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tightgraph.llm.batches import runs, utf8
+from tightgraph.llm.representatives import keep_first
 from tightgraph.operators.components import star_components
 from tightgraph.session import cut_lineage
 
@@ -93,15 +94,16 @@ def _fingerprint_batches(width: int):
                 counts = np.fromiter(map(len, lists), np.int64, len(lists))
                 flat = np.fromiter((h for one in lists for h in one), np.uint64, int(counts.sum()))
                 codes = majority_codes(flat, counts).view(np.int64)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(codes)], ["doc_id", "code"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("key"), pa.array(codes)], ["doc_id", "key", "code"])
 
     return work
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3) -> DataFrame:
-    """``doc_id, code``: the signed 64-bit pattern of each row's fingerprint."""
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInArrow(_fingerprint_batches(width), "doc_id long, code long")
+    """``doc_id, key, code``: a hash of each row's text and the signed 64-bit pattern of its fingerprint."""
+    text = F.col(text_col).cast("string")
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("key"))
+    return rows.mapInArrow(_fingerprint_batches(width), "doc_id long, key long, code long")
 
 
 def gray_rank(codes: np.ndarray) -> np.ndarray:
@@ -272,7 +274,7 @@ def code_links(codes: DataFrame, max_bits: int = 3, bucket_codes: int = BUCKET_C
 def near_duplicate_classes(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, max_bits: int = 3, bucket_codes: int = BUCKET_CODES
 ) -> DataFrame:
-    """One row for each input row: ``doc_id, code, component_id``."""
+    """One row for each input row: ``doc_id, key, code, component, component_id``; ``key`` is a hash of the text, ``component`` a code of the class."""
     coded = cut_lineage(fingerprints(docs, id_col, text_col, width))
     distinct = coded.groupBy("code").agg(F.min("doc_id").alias("least_doc"))
     labels = star_components(code_links(distinct, max_bits, bucket_codes))
@@ -280,8 +282,8 @@ def near_duplicate_classes(
         "code", "least_doc", F.coalesce("component", "code").alias("component")
     )
     least = classed.groupBy("component").agg(F.min("least_doc").alias("component_id"))
-    by_code = classed.join(least, "component").select("code", "component_id")
-    return coded.join(by_code, "code").select("doc_id", "code", "component_id")
+    by_code = classed.join(least, "component").select("code", "component", "component_id")
+    return coded.join(by_code, "code").select("doc_id", "key", "code", "component", "component_id")
 
 
 def fingerprint_hex(code: Column) -> Column:
@@ -290,16 +292,8 @@ def fingerprint_hex(code: Column) -> Column:
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of their class; of rows that repeat an id, one stays.
+    """One row of ``docs`` for each class: the smallest id, of equal ids the smallest hash of the text.
 
-    Rows with a null id cannot be told apart by id: they stay unless their text's class has
-    a row with an id, and one row for each distinct text stays otherwise.
+    Rows with a null id stay only where no row of their class has an id.
     """
-    classes = near_duplicate_classes(docs, id_col, text_col, **options)
-    chosen = classes.where("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    kept = docs.join(chosen, F.col(id_col).cast("long") == F.col("_kept"), "left_semi").dropDuplicates([id_col])
-    loose = classes.where("component_id IS NULL").select("code").distinct()
-    orphan = docs.where(F.col(id_col).isNull())
-    if not loose.isEmpty():
-        kept = kept.unionByName(orphan.dropDuplicates([text_col]))
-    return kept
+    return keep_first(docs, near_duplicate_classes(docs, id_col, text_col, **options), id_col, text_col)
