@@ -9,8 +9,9 @@ first by code point.
 Counting for training covers every training document; only the top of each language's
 list, bounded by ``size`` and ``MAX_LANGUAGES``, reaches the driver.
 
-Defined cases: null texts and texts without a letter are ``und`` with score 0; so is
-everything if there is nothing to learn from; a null id takes part in training as an empty
+Defined cases: null texts and texts without a letter are ``und`` with score 0, no others; so is
+everything if there is nothing to learn from; a text of letters that no profile knows is
+equally far from all, so the tie rule names the first language, with score 0; a null id takes part in training as an empty
 id; languages are compared as given, null languages teach nothing.
 """
 
@@ -138,12 +139,13 @@ def fit(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", size: i
     return Profiles(languages, grams, ranks, size)
 
 
-def distances(texts: list[str], profiles: Profiles) -> np.ndarray:
-    """Out-of-place distance of each text to each language over its largest possible value; 1 without letters."""
-    out = np.ones((len(texts), len(profiles.languages)))
+def distances(texts: list[str], profiles: Profiles) -> tuple[np.ndarray, np.ndarray]:
+    """Out-of-place distance of each text to each language over its largest possible value, 1 without letters; and whether it has letters."""
+    out, lettered = np.ones((len(texts), max(len(profiles.languages), 1))), np.zeros(len(texts), bool)
     group, gram, rank = _ranked(*_gram_counts(texts, np.arange(len(texts))), profiles.size)
+    lettered[group] = True
     if not len(group) or not len(profiles.grams):
-        return out
+        return out, lettered
     at = np.minimum(np.searchsorted(profiles.grams, gram), len(profiles.grams) - 1)
     known = profiles.grams[at] == gram
     head = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1])))
@@ -152,7 +154,7 @@ def distances(texts: list[str], profiles: Profiles) -> np.ndarray:
         theirs = np.where(known, ranks[at], profiles.size)
         places = np.where(theirs == profiles.size, profiles.size, np.abs(theirs - rank))
         out[own, k] = np.add.reduceat(places, head) / (n * profiles.size)
-    return out
+    return out, lettered
 
 
 def _predict_batches(profiles: Profiles):
@@ -161,10 +163,10 @@ def _predict_batches(profiles: Profiles):
             keys = [n for n in batch.schema.names if n != "text"]
             for part in runs(batch, "text", _RUN):
                 texts = [t or "" for t in part.column("text").to_pylist()]
-                far = distances(texts, profiles) if profiles.languages else np.ones((len(texts), 1))
+                far, lettered = distances(texts, profiles)
                 best = far.argmin(axis=1)
                 lowest = far[np.arange(len(texts)), best]
-                lang = [profiles.languages[b] if d < 1 else UNKNOWN for b, d in zip(best, lowest)]
+                lang = [profiles.languages[b] if known and profiles.languages else UNKNOWN for b, known in zip(best, lettered)]
                 yield pa.RecordBatch.from_arrays([*[part.column(k) for k in keys], pa.array(lang, pa.string()), pa.array(1 - lowest)], [*keys, "lang_pred", "score"])
 
     return work
@@ -186,7 +188,8 @@ def held_out(doc_id: Column) -> Column:
 def accept(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", min_score: float = 0.15, size: int = PROFILE_SIZE) -> DataFrame:
     """The rows of ``docs`` whose text looks like one of the languages in it: not ``und``, score at least ``min_score``.
 
-    Nothing is evaluated here, so the profiles count all rows that have a language.
+    A text in letters that no profile knows has score 0 and goes: the corpus has no language
+    that it could be. Nothing is evaluated here, so the profiles count all rows that have a language.
     """
     profiles = fit(docs, text_col, lang_col, size)
     return _filtered(docs, profiles, text_col, min_score)
@@ -197,7 +200,7 @@ def _filtered(docs: DataFrame, profiles: Profiles, text_col: str, min_score: flo
         for batch in batches:
             for part in runs(batch, text_col, _RUN):
                 texts = [t or "" for t in part.column(text_col).to_pylist()]
-                lowest = distances(texts, profiles).min(axis=1) if profiles.languages else np.ones(len(texts))
-                yield part.filter(pa.array((lowest < 1) & (1 - lowest >= min_score)))
+                far, lettered = distances(texts, profiles)
+                yield part.filter(pa.array(lettered & (1 - far.min(axis=1) >= min_score) & bool(profiles.languages)))
 
     return docs.mapInArrow(work, docs.schema)
