@@ -13,7 +13,9 @@ so a coefficient costs nine bits and blocks can be read side by side.
 
 Defined cases: a null text is empty; an empty text still has one block of zero bytes; equal
 texts give equal bytes and features. ``analyse`` gives a null media value null results, and
-bytes that are not a complete baseline JPEG ``error`` and null for everything else.
+bytes that are not a complete baseline JPEG ``error`` and null for everything else but their
+own size and hash; a picture that only claims to be packed, with a length that its blocks
+cannot hold, has no payload.
 """
 
 from __future__ import annotations
@@ -76,11 +78,15 @@ def parse(raw: bytes) -> Image:
             while body:
                 wide, slot = body[0] >> 4, body[0] & 15
                 n = 128 if wide else 64
+                if len(body) <= n:
+                    raise NotBaseline("quantiser cut short")
                 image.quantisers[slot] = np.frombuffer(body[1 : 1 + n], ">u2" if wide else "u1").astype(np.int64)
                 body = body[1 + n :]
         elif kind == 0xC4:
             while body:
                 n = 17 + sum(body[1:17])
+                if len(body) < n or sum(c << (16 - k) for k, c in enumerate(body[1:17], 1)) > 1 << 16:
+                    raise NotBaseline("no Huffman code")
                 codes[body[0]] = body[1:n]
                 body = body[n:]
         elif kind in (0xC0, 0xC1):
@@ -88,6 +94,8 @@ def parse(raw: bytes) -> Image:
                 raise NotBaseline("samples of 8 bits only")
             image.height, image.width = int.from_bytes(body[1:3], "big"), int.from_bytes(body[3:5], "big")
             image.parts = [(body[k], body[k + 1] >> 4, body[k + 1] & 15, body[k + 2]) for k in range(6, 6 + 3 * body[5], 3)]
+            if not 1 <= len(image.parts) <= 4 or any(not 1 <= h <= 4 or not 1 <= v <= 4 for _, h, v, _ in image.parts):
+                raise NotBaseline("components or sampling factors out of range")
         elif 0xC2 <= kind <= 0xCF and kind != 0xCC:
             raise NotBaseline("not a baseline frame")
         elif kind == 0xDD:
@@ -100,6 +108,8 @@ def parse(raw: bytes) -> Image:
                 use = [(order[body[1 + 2 * k]], codes[body[2 + 2 * k] >> 4], codes[16 | body[2 + 2 * k] & 15]) for k in range(body[0])]
             except (KeyError, IndexError) as error:
                 raise NotBaseline("scan names what is not defined") from error
+            if not use or len({part for part, _, _ in use}) < len(use):
+                raise NotBaseline("scan without components or with one twice")
             intervals, at = _intervals(raw, at)
             image.scans.append((use, intervals, restart))
     if not image.scans or not image.width or not image.height or not image.parts:
@@ -154,6 +164,8 @@ def decode_scans(images: list[Image]) -> list[list[np.ndarray]]:
             inside, across, down = _grid(image, use)
             mcus = across * down
             step = restart or mcus
+            if 8 * sum(map(len, intervals)) < 2 * mcus * len(inside):  # a block takes two code words at least
+                raise NotBaseline("scan too short for its picture")
             if len(intervals) != -(-mcus // step):
                 raise NotBaseline("restart intervals missing")
             plans.append([(k, tables.setdefault(use[k][1], len(tables)), tables.setdefault(use[k][2], len(tables))) for k, _, _ in inside])
@@ -233,6 +245,8 @@ def thumbnail(image: Image, scans: list[np.ndarray]) -> np.ndarray:
         mine = [(k, dx, dy) for k, (u, dx, dy) in enumerate(inside) if use[u][0] == 0]
         if not mine:
             continue
+        if slot not in image.quantisers:
+            raise NotBaseline("quantiser missing")
         by_mcu = blocks[:, 0].reshape(-1, across, len(inside))
         step_x, step_y = max(dx for _, dx, _ in mine) + 1, max(dy for _, _, dy in mine) + 1
         plane = np.zeros((by_mcu.shape[0] * step_y, across * step_x), np.int64)
@@ -299,8 +313,13 @@ def unpack_payload(image: Image, scans: list[np.ndarray]) -> tuple[int, bytes] |
     """Length and padded bytes that ``pack_bytes`` stored; None for any other picture."""
     if not image.note.startswith(_NOTE):
         return None
-    size = int(image.note[len(_NOTE) :])
+    said = image.note[len(_NOTE) :]
+    if not said.isdigit() or len(said) > 18:
+        return None
+    size = int(said)
     kept = max(1, -(-size // UNIT))
+    if kept > len(scans[0]):
+        return None
     value = scans[0].astype(np.int64).copy()
     value[:, 0] = scans[0][:, 0]
     flat = np.where(value < 0, value + 255, value).astype(np.uint8)
@@ -329,16 +348,16 @@ def _decoded(raws: list[bytes | None]) -> list[tuple[Image, list[np.ndarray]] |
         if raw is not None:
             try:
                 good.append((k, parse(raw)))
-            except (NotBaseline, IndexError, ValueError) as error:
+            except (ValueError, IndexError) as error:
                 out[k] = str(error) or "broken"
     try:
         for (k, image), scans in zip(good, decode_scans([x for _, x in good]) if good else []):
             out[k] = (image, scans)
-    except (NotBaseline, IndexError):
+    except (ValueError, IndexError):
         for k, image in good:
             try:
                 out[k] = (image, decode_scans([image])[0])
-            except (NotBaseline, IndexError) as error:
+            except (ValueError, IndexError) as error:
                 out[k] = str(error) or "broken"
     return out
 
@@ -361,7 +380,7 @@ def _features(raw: bytes | None, got) -> tuple:
     image, scans = got
     try:
         thumb = thumbnail(image, scans)
-    except (NotBaseline, KeyError) as error:
+    except (ValueError, IndexError) as error:
         return (*(None,) * 5, *stored, *(None,) * 4, str(error) or "broken")
     packed = unpack_payload(image, scans)
     tail = (None,) * 4
