@@ -6,8 +6,9 @@ expected grade and by the tail probability of reaching a chosen grade. Features
 square roots of word counts in ``2**BITS`` hash bins, scaled to unit length, so long texts
 do not weigh more; words count without case and edge punctuation.
 
-Weights are fitted on the driver from the documents of at most ``MAX_TRAIN_DOCS`` labels, taken
-in the order of a hash of their ids; everything else reads all rows.
+Weights are fitted on the driver from the documents of at most ``MAX_TRAIN_DOCS`` labelled ids, taken
+in the order of a hash of the id; of an id that repeats, the lowest grade and the text that
+hashes lowest count. Everything else reads all rows.
 
 Defined cases: null and empty texts have no features and get the grades' base rates; rows
 without a grade teach nothing; with no graded row at all every result is null; grades may be
@@ -27,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tightgraph.llm.batches import runs, utf8
-from tightgraph.llm.sampling import bounded_sample
+from tightgraph.llm.sampling import sampled_keys
 
 BITS = 16
 MAX_TRAIN_DOCS = 5_000
@@ -126,16 +127,18 @@ def fit_arrays(grade: np.ndarray, rows: list[tuple[np.ndarray, np.ndarray]], bit
 
 
 def fit(docs: DataFrame, grades: DataFrame, text_col: str = "text", grade_col: str = "grade", id_col: str = "doc_id", max_docs: int = MAX_TRAIN_DOCS, bits: int = BITS) -> OrdinalModel | None:
-    """Fit on at most ``max_docs`` rows of ``grades`` and the texts of their documents.
+    """Fit on at most ``max_docs`` ids of ``grades`` and the texts of their documents.
 
     The sample is taken from the narrow grades, so its size bounds what is broadcast to the
-    documents and texts are never shuffled.
+    documents; only the sampled texts move, one for each id.
     """
     rated = grades.select(F.col(id_col).alias("id"), F.col(grade_col).cast("int").alias("grade")).where("id IS NOT NULL AND grade IS NOT NULL")
-    taken = bounded_sample(rated, F.col("id"), max_docs)
+    keys = sampled_keys(rated, F.col("id"), max_docs)
+    taken = rated.join(F.broadcast(keys.select(F.col("key").alias("id"), "turn")), "id").groupBy("id", "turn").agg(F.min("grade").alias("grade"))
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
-    rows = texts.join(F.broadcast(taken), "id").select("grade", "text").mapInArrow(_feature_batches(bits), "grade int, bins array<int>, weight array<float>")
-    got = rows.limit(2 * max_docs).toPandas()
+    one = texts.join(F.broadcast(taken), "id").groupBy("id", "turn", "grade").agg(F.min_by("text", F.xxhash64("text")).alias("text"))
+    rows = one.orderBy("turn", "id").select("grade", "text").mapInArrow(_feature_batches(bits), "grade int, bins array<int>, weight array<float>")
+    got = rows.toPandas()
     return fit_arrays(got["grade"].to_numpy(), [(np.asarray(b, np.int64), np.asarray(w, np.float64)) for b, w in zip(got["bins"], got["weight"])], bits)
 
 

@@ -3,14 +3,22 @@
 Base spans come from four patterns and are never changed. The field adds spans. Its nodes
 are the tokens that hold a digit or an ``@``; every other token is plain text. Neighbouring
 nodes share a transition potential; distant nodes of a document that repeat or resemble one
-another (same digits, same e-mail name) share an agreement potential, each linked to its
-next such token, so links stay linear in the tokens. Labels of tokens inside base spans are
-known and pass their evidence on. Loopy sum-product message passing runs over all documents
-of a run at once and gives each token a marginal; tokens whose label is likelier than
-``min_probability`` become spans, joined with their neighbours of the same label.
+another share an agreement potential: tokens with the same e-mail name, and numbers, in one
+token or in a row of adjacent ones (``MIN_KEY_DIGITS`` digits or more), that end in the same
+digits. Each is linked to the next such token and to the first one, so links stay linear in
+the tokens and evidence of the first mention reaches every later one in a step. Labels of
+tokens inside base spans are known and pass their evidence on. Loopy sum-product message
+passing runs over all documents of a run at once until no message changes by more than
+``SETTLED`` (at most ``ROUNDS`` rounds, which damped messages do not need on such links) and
+gives each token a marginal; tokens whose label is likelier than ``min_probability`` become
+spans, joined with their neighbours of the same label.
 
 Weights are fitted by pseudo-likelihood on tokens of a bounded sample of documents that hold
-base spans, which serve as labels (``SAMPLE_DOCS``, ``SAMPLE_TOKENS``).
+base spans, which serve as labels (``SAMPLE_DOCS``, ``SAMPLE_TOKENS``). Every token is seen twice,
+once without the features by which the patterns themselves tell a kind, as the mentions that
+the patterns miss look. How much alike tokens agree is learned by
+the label of the other alone: beside all other evidence, which told the label in the first place, it would
+seem to say nothing.
 
 Defined cases: null texts are empty and have no spans; documents without a node are not
 modelled; with nothing to learn from only base spans are found; repeated rows repeat.
@@ -29,13 +37,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tightgraph.llm.batches import runs
-from tightgraph.llm.sampling import bounded_sample
+from tightgraph.llm.sampling import sampled_keys
 
 KINDS = ("email", "ip", "card", "phone")
 LABELS = ("plain", *KINDS)
 SAMPLE_DOCS = 4000
 SAMPLE_TOKENS = 60_000
 MIN_PROBABILITY = 0.9
+#: Digits of a number that may name it; shorter numbers are alike by chance.
+MIN_KEY_DIGITS = 7
+ROUNDS = 200
+SETTLED = 1e-4
 Span = tuple[int, int]
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -112,6 +124,8 @@ _FEATURES = (
     "hexlike beside_before beside_after first_upper slash equals"
 ).split()
 _F = {name: k for k, name in enumerate(_FEATURES)}
+#: Features that the patterns themselves go by.
+_TELLING = [_F[x] for x in ("email_shape", "ip_shape", "luhn", "plus", "at", "phone_number", "card_number", "dotted", "dashed", "brackets")]
 
 
 def _describe(core: str, token: str, before: bool, after: bool) -> tuple[list[int], int, str]:
@@ -126,8 +140,8 @@ def _describe(core: str, token: str, before: bool, after: bool) -> tuple[list[in
         if _emails(core) == [(0, len(core))]:
             names.append("email_shape")
             whole = 1
-    elif n >= 7:
-        key = digits
+    elif n >= MIN_KEY_DIGITS:
+        key = digits[-MIN_KEY_DIGITS:]
     if not letters and n:
         spans = base_spans(core)
         for kind in ("ip", "card", "phone"):
@@ -168,6 +182,23 @@ def read_nodes(text: str, base: dict[str, list[Span]], doc: int, into: Nodes) ->
         into.features.append(features)
         into.whole.append(whole)
         into.key.append(key)
+    _name_rows(text, words, into)
+
+
+def _name_rows(text: str, words: list[tuple[int, int, int]], into: Nodes) -> None:
+    """Numbers written in groups: adjacent tokens of digits alone, without a key of their own, get that of all their digits."""
+    first = len(into.key) - len(words)
+    row: list[int] = []
+    for k in range(len(words) + 1):
+        plain = k < len(words) and not into.key[first + k] and not any(c.isalpha() or c == "@" for c in text[words[k][1] : words[k][2]])
+        if row and (not plain or words[k][0] != words[row[-1]][0] + 1):
+            digits = _digits("".join(text[words[j][1] : words[j][2]] for j in row))
+            if len(row) > 1 and len(digits) >= MIN_KEY_DIGITS:
+                for place, j in enumerate(reversed(row)):
+                    into.key[first + j] = f"{digits[-MIN_KEY_DIGITS:]}/{place}" if place else digits[-MIN_KEY_DIGITS:]
+            row = []
+        if plain:
+            row.append(k)
 
 
 def empty_nodes() -> Nodes:
@@ -175,8 +206,8 @@ def empty_nodes() -> Nodes:
 
 
 def edges(nodes: Nodes) -> tuple[np.ndarray, np.ndarray]:
-    """Chain links of adjacent tokens and skip links to the next token with the same key, as index pairs."""
-    chain, skip, last = [], [], {}
+    """Chain links of adjacent tokens, and skip links of tokens with one key to the next of them and to the first, as index pairs."""
+    chain, skip, last, lead = [], [], {}, {}
     for k in range(len(nodes.doc)):
         if k and nodes.doc[k - 1] == nodes.doc[k] and nodes.word[k - 1] == nodes.word[k] - 1:
             chain.append((k - 1, k))
@@ -184,7 +215,10 @@ def edges(nodes: Nodes) -> tuple[np.ndarray, np.ndarray]:
             name = nodes.doc[k], nodes.key[k]
             if name in last:
                 skip.append((last[name], k))
+                if lead[name] != last[name]:
+                    skip.append((lead[name], k))
             last[name] = k
+            lead.setdefault(name, k)
     shape = lambda x: np.array(x, np.int64).reshape(-1, 2)
     return shape(chain), shape(skip)
 
@@ -198,7 +232,7 @@ class Field:
     skip: np.ndarray
 
 
-def marginals(nodes: Nodes, field: Field, rounds: int = 12, damping: float = 0.3) -> np.ndarray:
+def marginals(nodes: Nodes, field: Field, rounds: int = ROUNDS, damping: float = 0.3) -> np.ndarray:
     """Label probabilities of each node by loopy message passing over all links at once."""
     n, m = len(nodes.doc), len(LABELS)
     local = np.stack([field.unary[f].sum(axis=0) for f in nodes.features])
@@ -222,7 +256,7 @@ def marginals(nodes: Nodes, field: Field, rounds: int = 12, damping: float = 0.3
             fresh -= fresh.max(axis=1, keepdims=True)
             change = np.abs(fresh - message).max()
             message = damping * message + (1 - damping) * fresh
-            if change < 1e-4:
+            if change < SETTLED:
                 break
         np.add.at(local, target, message)
     local -= local.max(axis=1, keepdims=True)
@@ -275,7 +309,7 @@ def _sample_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
     for batch in batches:
         for part in runs(batch, "text"):
             rows = []
-            for text in part.column("text").to_pylist():
+            for turn, text in zip(part.column("turn").to_pylist(), part.column("text").to_pylist()):
                 nodes = empty_nodes()
                 if _NODE.search(text):
                     spans = base_spans(text)
@@ -289,16 +323,22 @@ def _sample_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
                     for a, b in pairs.tolist():
                         lists[a].append(truth[b])
                         lists[b].append(-1 - truth[a] if lists is near else truth[a])
-                rows += zip(truth, nodes.features, near, alike)
-            columns = list(zip(*rows)) or [[], [], [], []]
-            kinds = (pa.int32(), *(pa.list_(pa.int32()),) * 3)
-            yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(columns, kinds)], ["label", "features", "near", "alike"])
+                rows += zip([turn] * len(truth), range(len(truth)), truth, nodes.features, near, alike)
+            columns = list(zip(*rows)) or [[]] * 6
+            kinds = (pa.int64(), pa.int64(), pa.int32(), *(pa.list_(pa.int32()),) * 3)
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(columns, kinds)], ["turn", "at", "label", "features", "near", "alike"])
 
 
 def fit(docs: DataFrame, text_col: str = "text", sample_docs: int = SAMPLE_DOCS, sample_tokens: int = SAMPLE_TOKENS, steps: int = 300) -> Field | None:
-    """Pseudo-likelihood weights from at most ``sample_docs`` documents with digits or ``@``."""
-    rows = docs.select(F.col(text_col).cast("string").alias("text")).where(F.col("text").rlike("@|[0-9]{2}"))
-    got = bounded_sample(rows, F.col("text"), sample_docs).mapInArrow(_sample_batches, "label int, features array<int>, near array<int>, alike array<int>").limit(sample_tokens).toPandas()
+    """Pseudo-likelihood weights from at most ``sample_docs`` different texts with digits or ``@``.
+
+    Hashes of texts are sampled first; only the sampled texts move, one copy of each.
+    """
+    rows = docs.select(F.col(text_col).cast("string").alias("text")).where(F.col("text").rlike("@|[0-9]{2}")).withColumn("key", F.xxhash64("text"))
+    keys = sampled_keys(rows, F.col("key"), sample_docs)
+    texts = rows.join(F.broadcast(keys), "key").groupBy("turn", "key").agg(F.min("text").alias("text")).select("turn", "text")
+    tokens = texts.mapInArrow(_sample_batches, "turn long, at long, label int, features array<int>, near array<int>, alike array<int>")
+    got = tokens.orderBy("turn", "at").limit(sample_tokens).toPandas()
     if not len(got) or not (got["label"] > 0).any():
         return None
     n, m, f = len(got), len(LABELS), len(_FEATURES)
@@ -310,12 +350,24 @@ def fit(docs: DataFrame, text_col: str = "text", sample_docs: int = SAMPLE_DOCS,
             x[k, f + label if label >= 0 else f + m - 1 - label] += 1
         for label in alike:
             x[k, f + 2 * m + label] += 1
+    bare = x.copy()
+    bare[:, _TELLING] = 0
+    x, truth = np.concatenate([x, bare]), np.concatenate([truth, truth])
+    alike = _regress(np.concatenate([np.ones((len(x), 1)), x[:, f + 2 * m :] > 0], axis=1), truth, steps)[1:]
+    w = _regress(x[:, : f + 2 * m], truth, steps)
+    after, before = w[f : f + m], w[f + m :]
+    return Field(w[:f], (after.T + before) / 2, (alike + alike.T) / 2)
+
+
+def _regress(x: np.ndarray, truth: np.ndarray, steps: int) -> np.ndarray:
+    """Weights of a softmax regression whose classes count by the square root of how frequent they are."""
+    m, n = len(LABELS), max(len(x), 1)
     order = np.lexsort((*x.T, truth))
-    x, truth = x[order], truth[order]
+    x, truth = x[order].astype(float), truth[order]
     target = np.eye(m)[truth]
     share = (target.sum(axis=0) + 1) / n
     weight = (1 / np.sqrt(share))[truth]
-    weight /= weight.mean()
+    weight /= max(weight.mean(), 1e-12) if len(weight) else 1
     w = np.zeros((x.shape[1], m))
     speed = np.zeros_like(w)
     scale = np.full_like(w, 1e-8)
@@ -328,10 +380,7 @@ def fit(docs: DataFrame, text_col: str = "text", sample_docs: int = SAMPLE_DOCS,
         speed = 0.9 * speed + 0.1 * g
         scale = 0.99 * scale + 0.01 * g * g
         w -= 0.1 * (speed / (1 - 0.9**step)) / (np.sqrt(scale / (1 - 0.99**step)) + 1e-8)
-    after, before, alike = w[f : f + m], w[f + m : f + 2 * m], w[f + 2 * m :]
-    agree = np.maximum((alike + alike.T) / 2, 0) * np.eye(m)
-    agree[0, 0] = 0
-    return Field(w[:f], (after.T + before) / 2, agree + np.eye(m) * 0.5)
+    return w
 
 
 def _find_batches(field: Field | None, min_probability: float, keep: int):

@@ -8,15 +8,16 @@ from pyspark.sql import functions as F
 _RANGE = 1 << 31
 
 
-def bounded_sample(rows: DataFrame, key: Column, limit: int) -> DataFrame:
-    """At most ``limit`` rows, those whose ``key`` hashes lowest; all of them if there are no more.
+def sampled_keys(rows: DataFrame, key: Column, limit: int) -> DataFrame:
+    """``key, turn``: at most ``limit`` different keys, those that hash lowest; all of them if there are no more.
 
-    The rows are counted first, and a bound on the hash leaves about twice the limit, so that
-    what is sorted for the exact limit does not grow with the number of partitions.
+    Only keys move. Different keys are counted first, and a bound on the hash leaves about
+    twice the limit, so what is sorted for the exact limit does not grow with the data; a key
+    that repeats very often counts once.
     """
-    total = rows.count()
-    turn = F.pmod(F.xxhash64(key, F.lit(11)), F.lit(_RANGE))
-    placed = rows.withColumn("_turn", turn)
+    keys = rows.select(key.alias("key")).distinct()
+    total = keys.count()
+    placed = keys.withColumn("turn", F.pmod(F.xxhash64("key", F.lit(11)), F.lit(_RANGE)))
     if total > 4 * limit:
-        placed = placed.where(F.col("_turn") < int(2 * limit / total * _RANGE))
-    return placed.orderBy("_turn", *rows.columns).limit(limit).select(*rows.columns)
+        placed = placed.where(F.col("turn") < int(2 * limit / total * _RANGE))
+    return placed.orderBy("turn", "key").limit(limit)
