@@ -4,13 +4,16 @@ Sources take weights in turn and share the size of everything; a target stops at
 ``max_epochs`` times its source, and what is over goes to the others by weight. The words
 are handed out as equal blocks, each to the source with the highest quotient
 target / (2 * blocks so far + 1), which is the same as rounding target / divisor for the one
-divisor that gives the right total, so no block is ever listed. Inside a source the blocks
-are handed on in the same way to shards of a bounded number of rows, and a shard lays its
-rows out in a seeded order and takes its blocks from the front, going round again if it has
-to. No window or group is larger than a shard, whatever a source holds.
+divisor that gives the right total, so no block is ever listed. A block is ``block_tokens`` words,
+or the smallest source's size if that is less, so that every source can take one. Inside a
+source its words are handed on in the same way, one by one, to shards of some thousand rows
+(at most ``MAX_SHARDS`` of them, larger then), so a small shard loses no remainder. A shard lays
+its rows out in an order drawn by seed, id and text, and its words are what that order gives
+from the front, going round again if it has to: a draw of whole documents but for the last.
 
 Defined cases: a null text has size 0 and is never taken; null is a source of its own, last
 in order; rows that repeat are sized and taken one by one; an empty table gives no rows.
+Rows that are alike in id and text share a shard.
 """
 
 from __future__ import annotations
@@ -22,6 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tightgraph.llm.representatives import fitted, free_names
 from tightgraph.session import cut_lineage
 
 SEED = 20
@@ -29,6 +33,8 @@ WEIGHTS = (5.0, 2.0, 1.0)
 MAX_EPOCHS = 3
 BLOCK_TOKENS = 16
 SHARD_ROWS = 4096
+#: Shards of a source: one task apportions them.
+MAX_SHARDS = 100_000
 #: The table of sources is handled on the driver; more sources than this are refused.
 MAX_SOURCES = 1_000_000
 _SPACE = "[\\x20\\x09-\\x0D]+"
@@ -87,13 +93,12 @@ def sainte_lague(votes: np.ndarray, seats: int, most: np.ndarray) -> np.ndarray:
 def _shard_quotas(key: tuple, shards: pd.DataFrame) -> pd.DataFrame:
     shards = shards.sort_values("shard")
     size = shards["shard_size"].to_numpy()
-    most = shards["max_words"].to_numpy() // shards["block"].to_numpy()
-    quota = sainte_lague(size, int(shards["blocks"].iloc[0]), most) * shards["block"].to_numpy()
+    quota = sainte_lague(size, int(shards["words"].iloc[0]), shards["max_words"].to_numpy())
     return pd.DataFrame({"rank": shards["rank"], "shard": shards["shard"], "shard_size": size, "quota": quota})
 
 
 def source_plan(sized: DataFrame, weights: tuple[float, ...] = WEIGHTS, max_epochs: int = MAX_EPOCHS, block_tokens: int = BLOCK_TOKENS, shard_rows: int = SHARD_ROWS) -> pd.DataFrame:
-    """One row for each source: rank, size, target, blocks and number of shards."""
+    """One row for each source: rank, size, target, words in whole blocks and number of shards."""
     rows = sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n")).limit(MAX_SOURCES + 1).collect()
     if len(rows) > MAX_SOURCES:
         raise ValueError(f"more than {MAX_SOURCES} sources")
@@ -103,8 +108,9 @@ def source_plan(sized: DataFrame, weights: tuple[float, ...] = WEIGHTS, max_epoc
     share = np.array([weights[k % len(weights)] for k in range(len(plan))], float)
     plan["target"] = reshared_targets(plan["source_size"].to_numpy(float), share, max_epochs)
     total = int(plan["source_size"].sum())
-    plan["blocks"] = sainte_lague(plan["target"].to_numpy(), total // block_tokens, max_epochs * plan["source_size"].to_numpy() // block_tokens)
-    plan["shards"] = np.maximum(1, -(-plan["n"] // shard_rows)) if len(plan) else plan["n"]
+    block = min([block_tokens, *plan["source_size"][plan["source_size"] > 0]])
+    plan["words"] = block * sainte_lague(plan["target"].to_numpy(), total // block, max_epochs * plan["source_size"].to_numpy() // block)
+    plan["shards"] = np.clip(-(-plan["n"] // shard_rows), 1, MAX_SHARDS) if len(plan) else plan["n"]
     return plan
 
 
@@ -119,21 +125,21 @@ def select_blocks(
             F.col(source_col).cast("string").alias("source"),
             word_count(F.col(text_col).cast("string")).alias("size"),
             F.xxhash64(F.col(text_col).cast("string")).alias("text_hash"),
-            F.md5(F.concat_ws(":", F.lit(seed), F.coalesce(F.col(id_col).cast("string"), F.lit("")))).alias("turn"),
+            F.md5(F.concat_ws(":", F.lit(seed), F.coalesce(F.col(id_col).cast("string"), F.lit("")), F.md5(F.coalesce(F.col(text_col).cast("string"), F.lit(""))))).alias("turn"),
         )
     )
     plan = source_plan(sized, weights, max_epochs, block_tokens, shard_rows)
     spark = docs.sparkSession
     listed = spark.createDataFrame(
-        [tuple(r) for r in plan[["source", "rank", "source_size", "target", "blocks", "shards"]].astype(object).itertuples(index=False)],
-        "source string, rank long, source_size long, target double, blocks long, shards long",
+        [tuple(r) for r in plan[["source", "rank", "source_size", "target", "words", "shards"]].astype(object).itertuples(index=False)],
+        "source string, rank long, source_size long, target double, words long, shards long",
     ).withColumnRenamed("source", "of")
     placed = sized.join(F.broadcast(listed), F.col("source").eqNullSafe(F.col("of"))).select(
-        "doc_id", "text_hash", "size", "source_size", "target", "blocks", "rank", "turn",
+        "doc_id", "text_hash", "size", "source_size", "target", "words", "rank", "turn",
         F.pmod(F.conv(F.substring("turn", 1, 8), 16, 10).cast("long"), F.col("shards")).alias("shard"),
     )
-    shards = placed.groupBy("rank", "shard").agg(F.sum("size").alias("shard_size"), F.first("blocks").alias("blocks")).select(
-        "rank", "shard", "shard_size", "blocks", F.lit(block_tokens).cast("long").alias("block"), (max_epochs * F.col("shard_size")).alias("max_words")
+    shards = placed.groupBy("rank", "shard").agg(F.sum("size").alias("shard_size"), F.first("words").alias("words")).select(
+        "rank", "shard", "shard_size", "words", (max_epochs * F.col("shard_size")).alias("max_words")
     )
     quotas = shards.groupBy("rank").applyInPandas(_shard_quotas, "rank long, shard long, shard_size long, quota long")
     order = Window.partitionBy("rank", "shard").orderBy("turn", "doc_id", "text_hash").rowsBetween(Window.unboundedPreceding, -1)
@@ -152,14 +158,28 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     A row of size 0 has nothing to take and goes. Repeated rows stand for themselves.
     """
     chosen = select_blocks(docs, id_col, text_col, source_col, **options)
-    times = F.floor(F.col("taken") / F.col("size") + 0.5).cast("int")
-    copies = (
+    number, key, unknown, times, rows = free_names(docs, "mix_id", "mix_key", "mix_null", "mix_times", "mix_rows")
+    plain = lambda c: (F.coalesce(c.cast("string"), F.lit("")).alias(number), c.isNull().alias(unknown))
+    on = [number, unknown, key]
+    taken = F.floor(F.col("taken") / F.col("size") + 0.5).cast("long")
+    copies = cut_lineage(
         chosen.where("size > 0")
-        .select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash"), times.alias("_times"))
-        .groupBy("_id", "_hash")
-        .agg(F.sum("_times").alias("_all"), F.count(F.lit(1)).alias("_rows"))
+        .select(*plain(F.col("doc_id")), F.col("text_hash").alias(key), taken.alias(times))
+        .groupBy(*on)
+        .agg(F.sum(times).alias(times), F.count(F.lit(1)).alias(rows))
+        .where(F.col(times) > 0)
     )
-    texts = docs.withColumn("_text_hash", F.xxhash64(F.col(text_col).cast("string")))
-    joined = texts.join(copies, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_text_hash") == F.col("_hash")))
-    each = F.round(F.col("_all") / F.col("_rows")).cast("int")
-    return joined.where(each > 0).withColumn("_copy", F.explode(F.sequence(F.lit(1), each))).select(*docs.columns)
+    texts = docs.select("*", *plain(F.col(id_col)), F.xxhash64(F.col(text_col).cast("string")).alias(key))
+    one, many = copies.where(F.col(rows) == 1), copies.where(F.col(rows) > 1)
+    found = fitted(texts, one, on)
+    if not many.isEmpty():
+        # Rows alike in every column are counted, and what their group takes is dealt along them: none is lost to rounding.
+        more, before = free_names(texts, "mix_more", "mix_before")
+        alike = fitted(texts, many, on).groupBy(*docs.columns, *on, times, rows).agg(F.count(F.lit(1)).alias(more))
+        order = Window.partitionBy(*on).orderBy(*docs.columns).rowsBetween(Window.unboundedPreceding, -1)
+        placed = alike.withColumn(before, F.coalesce(F.sum(more).over(order), F.lit(0)))
+        upto = lambda c: F.floor(F.col(times) * c / F.col(rows)).cast("long")
+        share = upto(F.col(before) + F.col(more)) - upto(F.col(before))
+        found = found.unionByName(placed.withColumn(times, share).where(F.col(times) > 0).select(*found.columns))
+    copy = free_names(texts, "mix_copy")[0]
+    return found.withColumn(copy, F.explode(F.sequence(F.lit(1).cast("long"), F.col(times)))).select(*docs.columns)

@@ -12,23 +12,23 @@ def mixing_sql(rounds: int = 8) -> str:
     """Quotients are listed block by block and ranked; resharing is unrolled."""
     weights = "[" + ", ".join(f"{w}::DOUBLE" for w in M.WEIGHTS) + "]"
     out = [
-        f"d AS MATERIALIZED (SELECT doc_id, source, len({_WORDS})::BIGINT AS size, md5('{M.SEED}:' || coalesce(doc_id::VARCHAR, '')) AS turn FROM documents)",
-        f"s AS MATERIALIZED (SELECT source, sum(size)::BIGINT AS ssize, greatest(1, ceil(count(*) / {M.SHARD_ROWS}.0))::BIGINT AS shards, row_number() OVER (ORDER BY source NULLS LAST) - 1 AS rank FROM d GROUP BY source)",
-        "t AS (SELECT sum(ssize)::DOUBLE AS total FROM s)",
+        f"d AS MATERIALIZED (SELECT doc_id, source, len({_WORDS})::BIGINT AS size, md5('{M.SEED}:' || coalesce(doc_id::VARCHAR, '') || ':' || md5(coalesce(text, ''))) AS turn FROM documents)",
+        f"s AS MATERIALIZED (SELECT source, sum(size)::BIGINT AS ssize, least({M.MAX_SHARDS}, greatest(1, ceil(count(*) / {M.SHARD_ROWS}.0)))::BIGINT AS shards, row_number() OVER (ORDER BY source NULLS LAST) - 1 AS rank FROM d GROUP BY source)",
+        f"t AS (SELECT sum(ssize)::DOUBLE AS total, least({M.BLOCK_TOKENS}, coalesce(min(ssize) FILTER (WHERE ssize > 0), {M.BLOCK_TOKENS})) AS b FROM s)",
         f"r0 AS (SELECT rank, ({M.MAX_EPOCHS} * ssize)::DOUBLE AS cap, {weights}[rank % {len(M.WEIGHTS)} + 1] AS w, NULL::DOUBLE AS target FROM s)",
     ]
     share = "(total - coalesce((SELECT sum(target) FROM r{0}), 0)) * w / (SELECT sum(w) FROM r{0} WHERE target IS NULL)"
     for k in range(1, rounds + 1):
         out.append(f"r{k} AS MATERIALIZED (SELECT rank, cap, w, CASE WHEN target IS NULL AND {share.format(k - 1)} > cap THEN cap ELSE target END AS target FROM r{k - 1}, t)")
-    b, e = M.BLOCK_TOKENS, M.MAX_EPOCHS
+    e = M.MAX_EPOCHS
     out += [
         f"g AS MATERIALIZED (SELECT rank, coalesce(target, {share.format(rounds)}) AS target FROM r{rounds}, t)",
-        f"q AS (SELECT rank, target / (2 * unnest(range({e} * ssize // {b})) + 1) AS quotient FROM g JOIN s USING (rank) WHERE target > 0)",
-        f"seats AS MATERIALIZED (SELECT rank, count(*) AS blocks FROM (SELECT rank, row_number() OVER (ORDER BY quotient DESC, rank) AS k FROM q), t WHERE k <= total::BIGINT // {b} GROUP BY rank)",
-        "p AS MATERIALIZED (SELECT d.*, s.rank, ssize, target, coalesce(blocks, 0) AS blocks, ('0x' || turn[1:8])::BIGINT % shards AS shard FROM d JOIN s ON d.source IS NOT DISTINCT FROM s.source JOIN g USING (rank) LEFT JOIN seats USING (rank))",
-        "z AS MATERIALIZED (SELECT rank, shard, sum(size)::BIGINT AS zsize, any_value(blocks) AS blocks FROM p GROUP BY ALL)",
-        f"zq AS (SELECT rank, shard, blocks, zsize / (2 * unnest(range({e} * zsize // {b})) + 1) AS quotient FROM z WHERE zsize > 0)",
-        f"quota AS MATERIALIZED (SELECT rank, shard, {b} * count(*) AS quota FROM (SELECT *, row_number() OVER (PARTITION BY rank ORDER BY quotient DESC, shard) AS k FROM zq) WHERE k <= blocks GROUP BY ALL)",
+        f"q AS (SELECT rank, target / (2 * unnest(range({e} * ssize // b)) + 1) AS quotient FROM g JOIN s USING (rank), t WHERE target > 0)",
+        f"seats AS MATERIALIZED (SELECT rank, count(*) * any_value(b) AS words FROM (SELECT rank, row_number() OVER (ORDER BY quotient DESC, rank) AS k FROM q), t WHERE k <= total::BIGINT // b GROUP BY rank)",
+        "p AS MATERIALIZED (SELECT d.*, s.rank, ssize, target, coalesce(words, 0) AS words, ('0x' || turn[1:8])::BIGINT % shards AS shard FROM d JOIN s ON d.source IS NOT DISTINCT FROM s.source JOIN g USING (rank) LEFT JOIN seats USING (rank))",
+        "z AS MATERIALIZED (SELECT rank, shard, sum(size)::BIGINT AS zsize, any_value(words) AS words FROM p GROUP BY ALL)",
+        f"zq AS (SELECT rank, shard, words, zsize / (2 * unnest(range({e} * zsize)) + 1) AS quotient FROM z WHERE zsize > 0)",
+        f"quota AS MATERIALIZED (SELECT rank, shard, count(*) AS quota FROM (SELECT *, row_number() OVER (PARTITION BY rank ORDER BY quotient DESC, shard) AS k FROM zq) WHERE k <= words GROUP BY ALL)",
         "laid AS (SELECT p.*, zsize, coalesce(quota, 0) AS quota, coalesce(sum(size) OVER (PARTITION BY p.rank, p.shard ORDER BY turn, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS before "
         "FROM p JOIN z ON z.rank = p.rank AND z.shard = p.shard LEFT JOIN quota ON quota.rank = p.rank AND quota.shard = p.shard)",
     ]
