@@ -38,7 +38,7 @@ from tightgraph.llm.batches import runs
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 _BASE = np.uint64(0x9E3779B97F4A7C15)
-#: Longer units are solved one at a time with a dictionary.
+#: Units of more characters, which seldom share their length, are solved one at a time by the same recurrence over a dictionary; the ids do not depend on it.
 LONG_UNIT = 96
 #: Units remembered by a task before it starts anew.
 CACHE_UNITS = 300_000
@@ -281,10 +281,10 @@ class Encoder:
     public library joins pairs for models of the BPE kind.
     """
 
-    def __init__(self, model: PieceModel, method: str = "viterbi"):
+    def __init__(self, model: PieceModel, method: str = "viterbi", long_unit: int = LONG_UNIT):
         if method not in ("viterbi", "merges"):
             raise ValueError(f"unknown method {method}")
-        self.model, self.known = model, {}
+        self.model, self.known, self.long_unit = model, {}, long_unit
         self.solve = viterbi if method == "viterbi" else merge_pairs
         self.cut = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall if model.cuttable else lambda t: [t] if t else []
 
@@ -303,7 +303,7 @@ class Encoder:
         fresh = {u for units in cut for u in units}.difference(self.known)
         lengths: dict[int, list[str]] = {}
         for u in sorted(fresh):
-            if len(u) > LONG_UNIT and self.solve is viterbi:
+            if len(u) > self.long_unit and self.solve is viterbi:
                 self.known[u] = _solve_long(self.model, u)
             else:
                 lengths.setdefault(len(u), []).append(u)

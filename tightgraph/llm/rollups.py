@@ -5,7 +5,10 @@ documents and tokens by source, language and tokenizer version. An insert adds a
 counts, a delete takes them away, a revision does both with old and new. Totals are the sum
 over all batches, so batches commute. A batch is written to a folder named by its id and
 counts once its success marker is there: committing the same id again changes nothing, and
-a commit that lost its driver or executors half-way is simply written again.
+a commit that lost its driver or executors half-way is simply written again. The id alone
+names a batch: other changes under an id that is there are taken for the same batch.
+``compact`` folds all batches into one base table with the list of their ids, so totals do not
+read all history; folded ids still count as committed.
 
 Defined cases: null texts count as documents without tokens; null sources and languages are
 keys of their own; empty batches commit; a group whose counts are all zero is left out of
@@ -105,29 +108,65 @@ class RollupStore:
         where = jvm.org.apache.hadoop.fs.Path(path)
         return where.getFileSystem(self.spark._jsc.hadoopConfiguration()), where
 
-    def committed(self, batch_id: str) -> bool:
-        fs, path = self._fs(f"{self._path(batch_id)}/_SUCCESS")
+    def _done(self, folder: str) -> bool:
+        fs, path = self._fs(f"{folder}/_SUCCESS")
         return bool(fs.exists(path))
 
+    def _names(self, prefix: str) -> list[str]:
+        fs, path = self._fs(self.folder)
+        names = (s.getPath().getName() for s in fs.listStatus(path)) if fs.exists(path) else ()
+        return sorted(n.removeprefix(prefix) for n in names if n.startswith(prefix))
+
+    def _base(self) -> int | None:
+        """Number of the latest base whose table and id list are both complete."""
+        whole = [int(k) for k in self._names("base-") if self._done(f"{self.folder}/base-{k}") and self._done(f"{self.folder}/ids-{k}")]
+        return max(whole, default=None)
+
+    def _folded(self, base: int | None) -> DataFrame:
+        if base is None:
+            return self.spark.createDataFrame([], "batch_id string")
+        return self.spark.read.schema("batch_id string").parquet(f"{self.folder}/ids-{base}")
+
+    def committed(self, batch_id: str) -> bool:
+        if self._done(self._path(batch_id)):
+            return True
+        return not self._folded(self._base()).where(F.col("batch_id") == batch_id).isEmpty()
+
+    def compact(self) -> int:
+        """Fold all committed batches into a new base; the folders of what it holds go once it is complete. Returns how many were folded."""
+        base, fresh = self._base(), self.batches()
+        if not fresh:
+            return 0
+        number = 0 if base is None else base + 1
+        self._totals(base, fresh).write.mode("overwrite").parquet(f"{self.folder}/base-{number}")
+        ids = self._folded(base).unionByName(self.spark.createDataFrame([(b,) for b in fresh], "batch_id string"))
+        ids.write.mode("overwrite").parquet(f"{self.folder}/ids-{number}")
+        gone = [self._path(b) for b in fresh] + ([] if base is None else [f"{self.folder}/base-{base}", f"{self.folder}/ids-{base}"])
+        for folder in gone:
+            fs, path = self._fs(folder)
+            fs.delete(path, True)
+        return len(fresh)
+
     def commit(self, batch_id: str, changes: DataFrame, counters: dict[str, Counter], **columns) -> bool:
         """Write a batch's deltas; False if this id is already there."""
         if self.committed(batch_id):
             return False
-        deltas(changes, counters, **columns).coalesce(1).write.mode("overwrite").parquet(self._path(batch_id))
+        deltas(changes, counters, **columns).write.mode("overwrite").parquet(self._path(batch_id))
         return True
 
     def batches(self) -> list[str]:
-        fs, path = self._fs(self.folder)
-        if not fs.exists(path):
-            return []
-        names = (s.getPath().getName() for s in fs.listStatus(path))
-        ids = sorted(n.removeprefix("batch-") for n in names if n.startswith("batch-"))
-        return [b for b in ids if self.committed(b)]
+        """Ids of the committed batches that no base holds."""
+        ids = [b for b in self._names("batch-") if self._done(self._path(b))]
+        held = {r["batch_id"] for r in self._folded(self._base()).where(F.col("batch_id").isin(ids)).collect()} if ids else set()
+        return [b for b in ids if b not in held]
 
-    def totals(self) -> DataFrame:
-        """Documents and tokens of each group over all committed batches."""
-        paths = [self._path(b) for b in self.batches()]
+    def _totals(self, base: int | None, batches: list[str]) -> DataFrame:
+        paths = [self._path(b) for b in batches] + ([] if base is None else [f"{self.folder}/base-{base}"])
         if not paths:
             return self.spark.createDataFrame([], _SCHEMA)
         rows = self.spark.read.schema(_SCHEMA).parquet(*paths)
         return rows.groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens")).where("n_docs <> 0 OR n_tokens <> 0")
+
+    def totals(self) -> DataFrame:
+        """Documents and tokens of each group over the base and all batches after it."""
+        return self._totals(self._base(), self.batches())
