@@ -157,6 +157,25 @@ def test_jpeg_of_another_writer(parts, restart):
             assert thumb[y, x] == min(255, max(0, round(value * 2 / 8 + 128)))
 
 
+def test_media_foreign_bytes(spark):
+    """Whatever the bytes are, a row comes back, with an error or with a picture."""
+    rng = np.random.default_rng(5)
+    good = media.pack_bytes(bytes(rng.integers(0, 256, 300, dtype=np.uint8)))
+    frame = good.index(b"\xff\xc0")
+    bad = [good[: frame + 11] + b"\x00" + good[frame + 12 :], good.replace(b"packed bytes 300", b"packed bytes xx!"), good.replace(b"packed bytes 300", b"packed bytes 99x"), b"", b"\xff\xd8", b"\xff\xd8\xff\xda\0\2"]
+    lying = good.replace(b"packed bytes 300", b"packed bytes 9" + b"9" * 2)
+    for _ in range(300):
+        raw = bytearray(good)
+        for at in rng.integers(0, len(raw) if rng.random() < 0.5 else 90, rng.integers(1, 5)):
+            raw[at] = rng.integers(0, 256)
+        bad.append(bytes(raw[: rng.integers(1, len(raw) + 1)] if rng.random() < 0.3 else raw))
+    got = media.analyse(spark.createDataFrame([*enumerate([*bad, lying, good]), (-1, None)], "doc_id long, media binary")).collect()
+    rows = {r.doc_id: r for r in got}
+    assert len(rows) == len(bad) + 3 and rows[0].error and rows[-1].media_bytes is None
+    assert all((r.error is None) != (r.width is None) for k, r in rows.items() if k >= 0)
+    assert rows[1].n_bytes is None and rows[1].error is None and rows[len(bad)].n_bytes is None and rows[len(bad) + 1].n_bytes == 300
+
+
 def test_media_round_trip_and_broken_bytes(spark, texts):
     for r in queries.op2_media_columns(spark, SF).collect():
         raw = texts[r.doc_id].encode()
@@ -223,6 +242,13 @@ def test_pieces_are_best_and_exact(texts):
     assert pieces._solve_long(model, long) == pieces.viterbi(model, [long])[0]
 
 
+def test_long_units_do_not_change_ids(texts):
+    with open(pieces.DEFAULT_MODEL, "rb") as file:
+        model = pieces.PieceModel.load(file.read())
+    sample = [*list(texts.values())[:20], "abc" * 300, "\u00fc" * 500]
+    assert [list(x) for x in pieces.Encoder(model, long_unit=4).encode(sample)] == [list(x) for x in pieces.Encoder(model, long_unit=10_000).encode(sample)]
+
+
 def test_merges_are_the_public_ids(texts):
     raw = open(pieces.DEFAULT_MODEL, "rb").read()
     encoder = pieces.Encoder(pieces.PieceModel.load(raw), "merges")
@@ -256,13 +282,21 @@ def test_language_profiles(spark, docs, texts):
         return {g: r for r, g in enumerate(sorted(tally, key=lambda g: (-tally[g], key(g)))[:300])}
 
     own = {name: profile([texts[k] for k in texts if not got[k].held_out and truth[k] == name]) for name in sorted(set(truth.values()))}
-    for k in list(texts)[:25]:
+    for k in texts:
         mine = profile([texts[k]])
         far = {name: sum(abs(r - p[g]) if g in p else 300 for g, r in mine.items()) / (300 * len(mine)) for name, p in own.items()}
         best = min(far, key=lambda n: (far[n], n))
         assert got[k].lang_pred == best and got[k].score == pytest.approx(1 - far[best])
 
 
+def test_unknown_letters_are_no_und(spark):
+    """Only null and letterless texts are ``und``; letters that no profile knows go to the first language with score 0."""
+    learn = spark.createDataFrame([(1, "the town and the hill", "fr"), (2, "la casa del mar", "en")], "doc_id long, text string, lang string")
+    asked = [(1, "\u03bb\u03cc\u03b3\u03bf\u03c2"), (2, "\u65e5\u672c"), (3, "q"), (4, None), (5, "12 !"), (6, "")]
+    got = {r.doc_id: (r.lang_pred, r.score) for r in langid.predict(spark.createDataFrame(asked, "doc_id long, text string"), langid.fit(learn)).collect()}
+    assert got == {1: ("en", 0), 2: ("en", 0), 3: ("en", 0), 4: ("und", 0), 5: ("und", 0), 6: ("und", 0)}
+
+
 def test_base_quality_counts(spark, texts):
     for r in queries.op6_distribution_divergence(spark, SF).collect():
         text = texts[r.doc_id]
@@ -302,6 +336,21 @@ def test_rollups_are_idempotent(spark, tmp_path):
         store.commit("../x", rows, words)
 
 
+def test_compaction_keeps_totals_and_ids(spark, tmp_path):
+    store = rollups.RollupStore(spark, f"file://{tmp_path}/c")
+    names = {"sign": F.lit(9), "tokenizer": F.lit("t"), "tokens": F.lit(3)}
+    rows = spark.createDataFrame([(1, "a b", "s", "en"), (2, None, None, None), (3, "c", "s", "en")], "doc_id long, text string, source string, lang string").withColumns(names)
+    counters = {"words@1": rollups.word_counter, "byte_bpe_50k@1": rollups.BytePairCounter()}
+    for k, (where, op) in enumerate([("true", "insert"), ("doc_id = 3", "delete")]):
+        assert store.commit(f"b{k}", rows.where(where).withColumn("op", F.lit(op)), counters)
+    before = sorted(map(str, store.totals().collect()))
+    assert "words@1" in before[0] + before[-1] and store.compact() == 2 and store.batches() == []
+    assert sorted(map(str, store.totals().collect())) == before
+    assert not store.commit("b1", rows.withColumn("op", F.lit("insert")), counters)
+    assert store.commit("b2", rows.where("doc_id = 1").withColumn("op", F.lit("delete")), counters) and store.compact() == 1 and store.compact() == 0
+    assert [(r.source, r.n_docs, r.n_tokens) for r in store.totals().collect()] == [(None, 1, 0)] * 2
+
+
 def test_rollup_query(spark, texts):
     got = queries.op7_token_rollups(spark, SF).where("tokenizer = 'words@1'").agg(F.sum("n_docs"), F.sum("n_tokens")).first()
     alive = {k: t for k, t in texts.items() if k % 10 != 7}
@@ -338,6 +387,22 @@ def test_field_adds_what_patterns_miss(spark):
     assert pii.mask(text, every) == "pay <CARD> <CARD> now, in 2024 we had 12 of 30 rooms"
 
 
+def test_field_finds_hidden_mentions(spark):
+    """Later mentions that no pattern sees, held out of the fit: most are found with the first, none without it."""
+    rng = random.Random(8)
+    number = lambda: [f"{rng.randrange(10, 99)}", f"{rng.randrange(100, 999)}", f"{rng.randrange(100, 999)}", f"{rng.randrange(1000, 9999)}"]
+    filler = lambda: " ".join(rng.choice(["the", "road", "to", "town", "in", "was", "open"]) for _ in range(12))
+    field = pii.fit(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
+    hits = wrong = 0
+    for _ in range(100):
+        a, b = number(), number()
+        late = f"{filler()} {a[1]} {a[2]} {a[3]} {filler()} {''.join(a[1:])} {filler()}"
+        (base, every), (_, other) = pii.find([f"{filler()} +{' '.join(a)} {late}", f"{filler()} +{' '.join(b)} {late}"], field)
+        hits += len(every["phone"]) > len(base["phone"])
+        wrong += len(other["phone"]) > 1
+    assert hits >= 80 and wrong <= 5
+
+
 def test_messages_are_exact_on_a_tree():
     nodes = pii.Nodes([0] * 3, [0] * 3, [0] * 3, [0, 1, 2], [-1, 3, -1], [[0], [1], [2]], [0] * 3, [""] * 3)
     rng = np.random.default_rng(0)
@@ -379,6 +444,88 @@ def test_walker(page, text):
     assert sitetree.Walker("h").read(page).text() == text
 
 
+@pytest.mark.parametrize(
+    "page,text",
+    [
+        ("<article class='promo-news'><p>body text</p></article>", "body text"), ("<article><div class='share-price'>12</div><p class='notice'>a</p></article>", "12\na"),
+        ("<article><p>a</p><div class='share-buttons'>x</div><div id='comment-list'>y</div></article>", "a"), ("<div hidden>a</div><main class='widget'>b</main>", "b"),
+        ("<div>" * 3000 + "<p>deep</p>" + "</div>" * 3000, "deep"),
+    ],
+)
+def test_walker_names(page, text):
+    assert sitetree.Walker("h").read(page).text() == text
+    assert sitetree.Walker("h", nodes=True).read(page).seen
+
+
+def _host(pages):
+    """Neutral names only: a varying story, a constant box, a box with two states; one near-constant branch in an article."""
+    for k in range(pages):
+        inner = f"<p>Story {k} of many words {k * 7}</p><section><i>Read all terms before use</i></section><section class='z'><i>Fact {k}</i></section>"
+        yield f"<html><body><div class='a'><i>Home</i><i>News</i></div><div class='b'><p>Lead {k}</p></div><div class='c'>{'on' if k % 9 else 'off'}</div><article>{inner}</article></body></html>", f"<html><body><div class='a'><i>Home</i><i>News</i></div><div class='b'><p>Lead {k}</p><p>tail {k * k}</p></div><div class='c'>{'on' if k % 9 else 'off'}</div></body></html>"
+
+
+def test_importance_decides(spark):
+    """The result differs from what names alone give, in articles and outside."""
+    rows = [(2 * k + j, "http://h.example/x", page) for k, both in enumerate(_host(20)) for j, page in enumerate(both)]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in sitetree.extract(frame).collect()}
+    plain = {k: sitetree.Walker("h.example").read(page).text() for k, _, page in rows}
+    assert got[6] == "Story 3 of many words 21\nFact 3" and plain[6] == "Story 3 of many words 21\nRead all terms before use\nFact 3"
+    assert got[7] == "Lead 3\ntail 9" and plain[7] == "HomeNews\nLead 3\ntail 9\non"
+    alone = {r.page_id: r.text for r in sitetree.extract(frame, names=False).collect()}
+    assert alone[6] == "Lead 3\n" + got[6] and alone[7] == got[7]
+
+
+def test_importance_by_hand(spark):
+    """Entropies and composites of a small host by plain loops over its trees."""
+    import math
+    from collections import Counter, defaultdict
+    from html.parser import HTMLParser
+
+    pages = [p for both in _host(5) for p in both]
+
+    class Tree(HTMLParser):
+        def __init__(self):
+            super().__init__()
+            self.stack, self.nodes = [], []
+
+        def handle_starttag(self, tag, attrs):
+            label = ".".join([tag, *[v for k, v in attrs if k == "class"]])
+            if self.stack:
+                self.stack[-1]["kids"].append(label)
+            path = (*self.stack[-1]["path"], label) if self.stack else (label,)
+            self.stack.append({"path": path, "kids": [], "said": ""})
+
+        def handle_data(self, data):
+            self.stack[-1]["said"] += data
+
+        def handle_endtag(self, tag):
+            self.nodes.append(self.stack.pop())
+
+    looks, texts = defaultdict(Counter), defaultdict(Counter)
+    for page in pages:
+        tree = Tree()
+        tree.feed(page)
+        for node in tree.nodes:
+            looks[node["path"]][tuple(node["kids"])] += 1
+            if node["said"]:
+                texts[node["path"]][node["said"]] += 1
+
+    def own(path):
+        tally = texts[path] or looks[path]
+        n = sum(tally.values())
+        return -sum(c / n * math.log(c / n) for c in tally.values()) / math.log(n) if n > 1 else 1.0
+
+    def composite(path):
+        below = [(sum(looks[p].values()) * 0.9 ** (len(p) - len(path)), own(p)) for p in looks if p[: len(path)] == path]
+        return sum(w * v for w, v in below) / sum(w for w, _ in below)
+
+    want = sorted((sum(looks[p].values()), round(own(p), 9), round(composite(p), 9)) for p in looks)
+    frame = spark.createDataFrame([("h", p) for p in pages], "host string, html string")
+    got = sorted((r.occurrences, round(abs(r.own), 9), round(r.composite, 9)) for r in sitetree.importance(frame).collect())
+    assert got == want
+
+
 def test_apportionment():
     rng = np.random.default_rng(9)
     for _ in range(60):
@@ -393,6 +540,22 @@ def test_apportionment():
         assert mixing.sainte_lague(votes, seats, most).tolist() == given.tolist()
 
 
+def test_small_sources_reach_their_targets(spark):
+    rows = [(1, "a b c", "tiny"), (2, "x " * 400, "big"), (None, "y " * 300, "big"), (3, "z " * 90, "big")]
+    got = {r.doc_id: r for r in mixing.select_blocks(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    assert got[1].taken == 3 * round(got[1].target / 3) == 9
+    assert abs(sum(r.taken for k, r in got.items() if k != 1) - got[2].target) <= 3
+
+
+def test_mix_keeps_what_repeated_rows_take(spark):
+    """Copies of 40 ids three times each, and names that clash: as many rows as the operator takes, to the row."""
+    rows = [(k, f"w{k} " * 5, "s" if k % 2 else "t", r) for k in range(40) for r in (0, 0, 1)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, source string, _rows int").withColumns({c: F.lit(1) for c in ("_id", "_all", "mix_id", "MIX_TIMES", "n")})
+    taken = sum(int(r.taken / r["size"] + 0.5) for r in mixing.select_blocks(frame).collect())
+    out = mixing.mix(frame)
+    assert out.columns == frame.columns and out.count() == taken
+
+
 @pytest.mark.parametrize("shard_rows", [4096, 7])
 def test_mix(spark, docs, texts, shard_rows):
     got = mixing.select_blocks(docs, shard_rows=shard_rows).collect()

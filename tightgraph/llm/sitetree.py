@@ -4,17 +4,22 @@ All pages of a host are merged into one tree: a node is a chain of element label
 classes), and it counts how its occurrences look (the sequence of child labels) and what
 text they hold. A node whose looks or texts are spread over many values, measured by
 entropy over the logarithm of its occurrences, matters; one that is the same everywhere is
-template. A node's composite importance is the mean over its subtree, each step down
-counting ``decay`` times less, each node by its occurrences. Branches of low importance are
-removed from every page of the host, after what their names alone give away (navigation,
-forms, adverts, comments and so on). The page's article or main element, if it has one,
-bounds the text; inside it a branch is only removed by importance if it carries a class,
-an id or a role, so plain paragraphs that many pages share stay.
+template. A node's composite importance is the mean over its subtree, down to ``REACH`` steps,
+each step counting ``decay`` times less, each node by its occurrences. Branches whose composite
+importance is below ``max_importance`` are removed from every page of the host; inside an
+article or main element the bound is ``max_inside``, which only near-constant branches miss.
+
+What importance cannot see is a menu or an advert whose words change from page to page. So
+elements that HTML itself sets apart (nav, footer, aside, form and so on) go on any host, and
+so do elements of which a whole class or id is such a name (``comment-list``, not ``share-price``),
+except the article, main and body elements, and blocks of running text. The page's article or
+main element, if it has one, bounds the text. ``names=False`` switches all this off and leaves
+importance alone to decide.
 
 Defined cases: null html gives the empty text; a page without a host belongs to the empty
-host; hosts with few pages go by names alone; if importance would remove all text of a page
-it removes nothing there; repeated pages repeat; unclosed and stray tags are tolerated;
-depth is unbounded, but nodes below ``MAX_DEPTH`` count for the one at that depth.
+host; on hosts with few pages (``min_occurrences``) importance says nothing; if it would remove
+all text of a page it removes nothing there; repeated pages repeat; unclosed and stray tags
+are tolerated; depth is unbounded.
 """
 
 from __future__ import annotations
@@ -33,7 +38,8 @@ from pyspark.sql import functions as F
 from tightgraph.llm.batches import runs
 from tightgraph.session import cut_lineage
 
-MAX_DEPTH = 24
+#: Steps down a subtree that count for a node's composite importance.
+REACH = 24
 #: Template nodes that are sent to all tasks; more go by a join.
 BROADCAST_NODES = 1_000_000
 _STYLE, _CONTENT, _ABOVE = 0, 1, 2
@@ -60,6 +66,12 @@ _NAMES = frozenset(
     "sidebar aside footer masthead cookie cookies consent gdpr notice notices alert popup modal overlay newsletter subscribe subscription signup login share sharing social "
     "related recommended comment comments commentlist disqus respond replies toolbar widget widgets hidden".split()
 )
+#: Words that may stand beside one of these names in a class or id.
+_BESIDE = frozenset("area bar block box button buttons container content form group holder inner item items link links list main outer panel section slot top bottom left right unit wrap wrapper".split())
+#: Blocks of running text, which a class name alone does not condemn.
+_PROSE = frozenset("p h1 h2 h3 h4 h5 h6 blockquote pre li dt dd td th figcaption".split())
+#: Never shown as text, whatever decides about the rest.
+_UNSHOWN = frozenset("head title script style noscript template textarea select iframe object embed svg canvas xmp noembed noframes".split())
 _CLOSED_BY = {
     "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "tr": frozenset(["tr"]), "td": frozenset(["td", "th", "tr"]),
     "th": frozenset(["td", "th", "tr"]), "option": frozenset(["option", "optgroup"]), "head": frozenset(["body"]),
@@ -73,23 +85,33 @@ def host_of(url: str | None) -> str:
     return found[1].lower() if found else ""
 
 
+def condemned(name: str) -> bool:
+    """Whether a class or id says by all its words that it is no main text."""
+    words = [w for w in re.split(r"[^a-z]+", name) if w]
+    return any(w in _NAMES for w in words) and all(w in _NAMES or w in _BESIDE for w in words)
+
+
 class _Open:
-    __slots__ = ("tag", "label", "skip", "main", "named", "key", "keys", "kids", "said")
+    __slots__ = ("tag", "label", "skip", "main", "key", "keys", "kids", "said")
 
-    def __init__(self, tag, label, skip, main, named, key, keys):
-        self.tag, self.label, self.skip, self.main, self.named, self.key, self.keys = tag, label, skip, main, named, key, keys
+    def __init__(self, tag, label, skip, main, key, keys):
+        self.tag, self.label, self.skip, self.main, self.key, self.keys = tag, label, skip, main, key, keys
         self.kids, self.said = [], []
 
 
 class Walker:
-    """One pass over a page: its text blocks and, if asked for, its nodes with looks and texts."""
+    """One pass over a page: its text blocks and, if asked for, its nodes with looks and texts.
 
-    def __init__(self, host: str, template: frozenset | set = frozenset(), nodes: bool = False):
-        self.host, self.template, self.nodes = host, template, nodes
+    ``template`` has the nodes of low importance, and of those that are near-constant the
+    complement as well.
+    """
+
+    def __init__(self, host: str, template: frozenset | set = frozenset(), nodes: bool = False, names: bool = True):
+        self.host, self.template, self.nodes, self.names = host, template, nodes, names
         self.blocks: list[tuple[bool, bool, str]] = []  # in article, removed by importance, text
         self.seen: list[tuple[tuple[int, ...], str, str]] = []  # keys upward, look, text
         self.buffer: list[str] = []
-        root = _Open("", "", 0, False, False, 0, ())
+        root = _Open("", "", 0, False, 0, ())
         self.stack = [root]
 
     def read(self, page: str) -> Walker:
@@ -155,33 +177,31 @@ class Walker:
         if tag in _VOID:
             self.stack[-1].kids.append(tag)
             return
-        names, role, marked, concealed = (), "", False, False
+        names, role, concealed, named = (), "", False, False
         if "=" in raw_attrs or "hidden" in raw_attrs:
             attrs = {k.lower(): a or b or c or "" for k, a, b, c in _ATTR.findall(raw_attrs)}
             classes = attrs.get("class", "").lower().split()
             role = attrs.get("role", "").lower()
             names = tuple(sorted({re.sub(r"\d+", "", c) for c in classes}))
-            marked = bool(classes or role or attrs.get("id"))
-            words = {w for c in (*classes, attrs.get("id", "").lower()) for w in re.split(r"[^a-z]+", c)}
-            concealed = "hidden" in attrs or attrs.get("aria-hidden") == "true" or not words.isdisjoint(_NAMES)
+            concealed = "hidden" in attrs or attrs.get("aria-hidden") == "true"
+            named = tag not in _PROSE and any(map(condemned, (*classes, attrs.get("id", "").lower())))
         top = self.stack[-1]
         label = ".".join((tag, *names))
-        body = tag in ("html", "body")
+        whole = tag in ("html", "body", "article", "main") or role == "main"
         main = top.main or tag in ("article", "main") or role == "main"
-        depth = len(self.stack)
+        key = 0
         if self.nodes or self.template:
-            key = xxhash.xxh64_intdigest(f"{top.key if depth > 1 else self.host}/{label}") >> 1 if depth <= MAX_DEPTH else top.key
-        else:
-            key = 0
-        if top.skip == 1 or tag in _NEVER or role in _ROLES or (concealed and not body) or (tag == "header" and not top.main):
+            key = xxhash.xxh64_intdigest(f"{top.key if len(self.stack) > 1 else self.host}/{label}") >> 1
+        apart = tag in _NEVER or role in _ROLES or (named and not whole) or (tag == "header" and not top.main)
+        if top.skip == 1 or tag in _UNSHOWN or (concealed and not whole) or (apart and self.names):
             skip = 1
-        elif top.skip == 2 or (key in self.template and not body and tag not in ("article", "main") and (not top.main or marked)):
+        elif top.skip == 2 or (not whole and (~key if top.main else key) in self.template):
             skip = 2
         else:
             skip = 0
         top.kids.append(label)
-        keys = (key, *top.keys) if self.nodes and depth <= MAX_DEPTH else top.keys
-        self.stack.append(_Open(tag, label, skip, main, marked, key, keys))
+        keys = (key, *top.keys[:REACH]) if self.nodes else ()
+        self.stack.append(_Open(tag, label, skip, main, key, keys))
 
     def _close_for(self, tag: str) -> None:
         for back in range(len(self.stack) - 1, 0, -1):
@@ -215,7 +235,7 @@ class Walker:
 
     def text(self) -> str:
         """The article's blocks if it has any, else all; those that importance removes go unless nothing is left."""
-        blocks = [b for b in self.blocks if b[0]] or self.blocks
+        blocks = self.names and [b for b in self.blocks if b[0]] or self.blocks
         kept = [t for _, gone, t in blocks if not gone] or [t for _, _, t in blocks]
         return "\n".join(kept)
 
@@ -265,7 +285,7 @@ def importance(pages: DataFrame, decay: float = 0.9) -> DataFrame:
     return own.join(composite.withColumnRenamed("upper", "node"), "node")
 
 
-def _text_batches(template: np.ndarray | None, keep: int):
+def _text_batches(template: np.ndarray | None, keep: int, names: bool):
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shared = frozenset(template.tolist()) if template is not None else None
         for batch in batches:
@@ -273,7 +293,7 @@ def _text_batches(template: np.ndarray | None, keep: int):
                 own = part.column("template").to_pylist() if shared is None else None
                 texts = []
                 for k, (host, page) in enumerate(zip(part.column("host").to_pylist(), part.column("html").to_pylist())):
-                    texts.append(Walker(host, shared if own is None else frozenset(own[k] or ())).read(page or "").text())
+                    texts.append(Walker(host, shared if own is None else frozenset(own[k] or ()), names=names).read(page or "").text())
                 yield pa.RecordBatch.from_arrays([*[part.column(k) for k in range(keep)], pa.array(texts, pa.string())], [*part.schema.names[:keep], "text"])
 
     return work
@@ -290,20 +310,22 @@ def _node_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 
 def extract(
-    pages: DataFrame, html_col: str = "html", url_col: str = "url", keep: tuple[str, ...] = ("page_id", "url"), max_importance: float = 0.2,
-    min_occurrences: int = 8, broadcast_nodes: int = BROADCAST_NODES,
+    pages: DataFrame, html_col: str = "html", url_col: str = "url", keep: tuple[str, ...] = ("page_id", "url"), max_importance: float = 0.4,
+    max_inside: float = 0.1, min_occurrences: int = 8, names: bool = True, broadcast_nodes: int = BROADCAST_NODES,
 ) -> DataFrame:
     """The columns ``keep`` with each page's main ``text``."""
     host = F.lower(F.regexp_extract(F.coalesce(F.col(url_col).cast("string"), F.lit("")), r"^\s*(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]*)", 1))
     rows = pages.select(*[F.col(k).alias(f"k{i}") for i, k in enumerate(keep)], host.alias("host"), F.col(html_col).cast("string").alias("html"))
     tree = importance(rows)
-    template = cut_lineage(tree.where((F.col("occurrences") >= min_occurrences) & (F.col("composite") < max_importance)).select("node"))
+    low = tree.where((F.col("occurrences") >= min_occurrences) & (F.col("composite") < max(max_importance, max_inside)))
+    outside = low.where(F.col("composite") < max_importance).select("node", F.col("node").alias("mark"))
+    template = cut_lineage(outside.unionByName(low.where(F.col("composite") < max_inside).select("node", F.bitwise_not("node").alias("mark"))))
     kinds = "".join(f"k{i} {pages.schema[k].dataType.simpleString()}, " for i, k in enumerate(keep))
     if template.count() <= broadcast_nodes:
-        nodes = np.array([r["node"] for r in template.collect()], np.int64)
-        found = rows.mapInArrow(_text_batches(nodes, len(keep)), f"{kinds}text string")
+        nodes = np.array([r["mark"] for r in template.collect()], np.int64)
+        found = rows.mapInArrow(_text_batches(nodes, len(keep), names), f"{kinds}text string")
     else:
         keyed = rows.withColumn("page_key", F.xxhash64("host", "html"))
-        by_page = keyed.mapInArrow(_node_batches, "page_key long, node long").join(template, "node").groupBy("page_key").agg(F.collect_set("node").alias("template"))
-        found = keyed.join(by_page, "page_key", "left").select(*rows.columns, "template").mapInArrow(_text_batches(None, len(keep)), f"{kinds}text string")
+        by_page = keyed.mapInArrow(_node_batches, "page_key long, node long").join(template, "node").groupBy("page_key").agg(F.collect_set("mark").alias("template"))
+        found = keyed.join(by_page, "page_key", "left").select(*rows.columns, "template").mapInArrow(_text_batches(None, len(keep), names), f"{kinds}text string")
     return found.select(*[F.col(f"k{i}").alias(k) for i, k in enumerate(keep)], "text")
