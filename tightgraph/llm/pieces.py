@@ -41,7 +41,7 @@ _BASE = np.uint64(0x9E3779B97F4A7C15)
 #: Units of more characters, which seldom share their length, are solved one at a time by the same recurrence over a dictionary; the ids do not depend on it.
 LONG_UNIT = 96
 #: Units remembered by a task before it starts anew.
-CACHE_UNITS = 300_000
+CACHE_UNITS = 100_000
 _NORMAL, _UNKNOWN, _CONTROL, _USER, _UNUSED, _BYTE = 1, 2, 3, 4, 5, 6
 
 
@@ -335,6 +335,7 @@ def _encode_batches(raw: bytes, keep: int, method: str):
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(key, raw, method)
+        encoder.known = {}  # workers live on between tasks and stages
         for batch in batches:
             for part in runs(batch, "text"):
                 texts = part.column("text").to_pylist()
@@ -349,6 +350,7 @@ def _encode_batches(raw: bytes, keep: int, method: str):
                     [*[part.column(k) for k in range(keep)], pa.array(sizes, pa.int64()), ids, pa.array(digest), pa.array(same)],
                     [*part.schema.names[:keep], "n_pieces", "piece_ids", "ids_sha256", "exact"],
                 )
+        encoder.known = {}
 
     return work
 
