@@ -12,8 +12,9 @@ from tightgraph import workloads
 from tightgraph.session import local_session
 
 HEADLINE = [
-    "gr_part_supp_stats", "w_rounds_3_cust_supp", "w_rounds_3_sliced", "w_roundtrip_part_supp", "w_codes", "w_varint_bytes",
-    "w_pr_compressed", "w_pr_raw", "w_cc_compressed", "w_tri_compressed", "op_join_asof", "op_join_interval", "st_tumbling",
+    "gr_part_supp_stats", "w_rounds_3_cust_supp", "w_rounds_3_sliced", "w_roundtrip_part_supp", "w_roundtrip_coded_part_supp", "w_codes", "w_varint_bytes",
+    "w_pairs_r1_doc_word", "w_filter_rules_part_supp", "w_pr_hybrid", "w_pr_compressed", "w_pr_coded", "w_pr_raw", "w_cc_hybrid", "w_cc_compressed", "w_cc_raw",
+    "w_bfs_compressed", "w_tri_compressed", "w_tri_raw", "op_join_asof", "op_join_interval", "st_tumbling",
 ]
 LLM = ["op1_simhash_near_dedup", "op5_language_profiles", "op6_distribution_divergence", "op8_skip_chain_field", "op9_site_style_tree", "op10_source_mixing"]
 

@@ -30,7 +30,7 @@ def pagerank(g: Linked, iterations: int = 10, damping: float = 0.85, dangling: s
         lost = 0.0
         if dangling == "spread":
             lost = (rank.where("degree IS NULL").agg(F.sum("rank")).first()[0] or 0.0) / count
-        fresh = (1 - damping) / count + damping * (F.coalesce("inflow", F.lit(0.0)) + lost)
+        fresh = (1 - damping) / max(count, 1) + damping * (F.coalesce("inflow", F.lit(0.0)) + lost)
         rank = cut_lineage(vertices.join(inflow, "vid", "left").select("vid", "degree", fresh.alias("rank")))
     return rank.select("vid", "rank")
 
@@ -42,7 +42,7 @@ def connected_components(g: Linked, variant: str = "jump", max_rounds: int = 100
     against all lists until nothing changes.
     """
     if variant == "jump":
-        return star_components(g.links, "row", "item").where(F.col("node") < g.n).select(F.col("node").alias("vid"), "component")
+        return g.only_vertices(star_components(g.links, "row", "item"), "node").select(F.col("node").alias("vid"), "component")
     if variant != "minlabel":
         raise ValueError(f"unknown variant {variant}")
     labels = cut_lineage(g.vertices().withColumn("component", F.col("vid")))

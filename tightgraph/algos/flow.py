@@ -10,24 +10,38 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tightgraph.model import CompressedGraph
+from tightgraph.plans.planner import small_enough
 from tightgraph.session import cut_lineage
 
 Aggregate = Callable[[str], Column]
 
 
+def laid_out(df: DataFrame, column: str) -> DataFrame:
+    """``df`` kept in memory (disk, if need be), dealt by ``column`` to as many partitions as a shuffle has: joins on it leave it where it is."""
+    return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), column).persist()
+
+
 @dataclass
 class Linked:
-    """``links (row, item, level)`` of a graph, ready for repeated joins."""
+    """``links (row, item, level)`` of a graph, ready for repeated joins.
+
+    Each level is dealt by row once, and by item once a pull asks for it. Levels of rules
+    that are checked to be small are broadcast, so they take no exchange of their own.
+    """
 
     n: int
     links: DataFrame
     rounds: int
 
+    def __post_init__(self):
+        self._laid: dict[tuple[int, str], DataFrame] = {}
+
     @classmethod
     def of_rules(cls, g: CompressedGraph) -> Linked:
         links = cut_lineage(g.links())
@@ -37,30 +51,57 @@ class Linked:
     def of_edges(cls, edges: DataFrame, n: int) -> Linked:
         return cls(n, cut_lineage(edges.select(F.col("src").alias("row"), F.col("dst").alias("item"), F.lit(0).alias("level"))), 0)
 
-    def at(self, level: int) -> DataFrame:
-        return self.links.where(F.col("level") == level).select("row", "item")
+    def at(self, level: int, by: str = "row") -> DataFrame:
+        if (level, by) not in self._laid:
+            own = self.links.where(F.col("level") == level).select("row", "item")
+            self._laid[level, by] = F.broadcast(own) if level and small_enough(own) else laid_out(own, by)
+        return self._laid[level, by]
+
+    def send(self, level: int, values: DataFrame, keys: tuple[str, ...]) -> DataFrame:
+        """From ``row, *keys, value`` to ``item, *keys, value``, one row for each entry of a list of that level."""
+        return self.at(level).join(values, "row").select("item", *keys, "value")
+
+    def gather(self, level: int, values: DataFrame, keys: tuple[str, ...]) -> DataFrame:
+        """From ``item, *keys, value`` to ``row, *keys, value``, likewise."""
+        return self.at(level, "item").join(values, "item").select("row", *keys, "value")
+
+    def only_rules(self, df: DataFrame, column: str = "item") -> DataFrame:
+        return df.where(F.col(column) >= self.n)
+
+    def only_vertices(self, df: DataFrame, column: str = "item") -> DataFrame:
+        return df.where(F.col(column) < self.n)
 
     def vertices(self) -> DataFrame:
         """Vertices that an edge touches."""
-        return self.links.where("level = 0").select(F.col("row").alias("vid")).unionAll(self.links.select(F.col("item").alias("vid")).where(F.col("vid") < self.n)).distinct()
+        return self.links.where("level = 0").select(F.col("row").alias("vid")).unionAll(self.only_vertices(self.links.select(F.col("item").alias("vid")), "vid")).distinct()
 
     def size(self) -> int:
         return self.links.count()
 
+    def close(self) -> None:
+        """Give back what is kept in memory."""
+        for df in self._laid.values():
+            df.unpersist()
+        self._laid = {}
+
 
 def push(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
-    """From ``row, value`` to ``item, value``: the aggregate over the rows that hold each vertex."""
-    send = lambda level, v: g.at(level).join(v, "row").select("item", *keys, "value").groupBy("item", *keys).agg(how("value").alias("value"))
-    reached = send(0, values)
+    """From ``row, value`` to ``item, value``: the aggregate over the rows that hold each vertex.
+
+    What has reached rules is summed for each level before it goes on; vertices are summed once.
+    """
+    total = lambda df: df.groupBy("item", *keys).agg(how("value").alias("value"))
+    parts = [total(g.send(0, values, keys))]
     for level in range(g.rounds, 0, -1):
-        down = send(level, reached.where(F.col("item") >= g.n).withColumnRenamed("item", "row"))
-        reached = reached.unionByName(down).groupBy("item", *keys).agg(how("value").alias("value"))
-    return reached.where(F.col("item") < g.n)
+        waiting = reduce(DataFrame.unionByName, [g.only_rules(p) for p in parts])
+        parts.append(g.send(level, total(waiting).withColumnRenamed("item", "row"), keys))
+    reached = reduce(DataFrame.unionByName, [g.only_vertices(p) for p in parts])
+    return total(reached) if g.rounds else reached
 
 
 def pull(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
     """From ``item, value`` to ``row, value``: the aggregate over each vertex's items."""
-    gather = lambda level, v: g.at(level).join(v, "item").groupBy("row", *keys).agg(how("value").alias("value"))
+    gather = lambda level, v: g.gather(level, v, keys).groupBy("row", *keys).agg(how("value").alias("value"))
     known = values
     for level in range(1, g.rounds + 1):
         known = known.unionByName(gather(level, known).withColumnRenamed("row", "item"))

@@ -11,9 +11,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf
 
-from tightgraph.algos.flow import Linked
-from tightgraph.functions.codes import decode_rows, encode_rows
-from tightgraph.model import to_edges
+from tightgraph.functions.codes import encode_rows
+from tightgraph.hybrid import CodedLinks
 
 
 def byte_coded(adj: DataFrame) -> DataFrame:
@@ -21,9 +20,9 @@ def byte_coded(adj: DataFrame) -> DataFrame:
     return encode_rows(adj)
 
 
-def decoded_graph(coded: DataFrame, n: int) -> Linked:
-    """A graph whose lists are decoded on the way in."""
-    return Linked.of_edges(to_edges(decode_rows(coded)), n)
+def coded_graph(coded: DataFrame, n: int) -> CodedLinks:
+    """The coding-only engine: lists stay bytes, and a pass decodes those that it reads."""
+    return CodedLinks.of(n, coded.select(F.col("vid").alias("row"), F.lit(0).alias("level"), "payload"), 0)
 
 
 def _gamma(x: int) -> int:

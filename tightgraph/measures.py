@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import threading
 import time
 
 from pyspark.sql import DataFrame
@@ -89,9 +90,58 @@ def timed(action) -> tuple[float, object]:
     return time.perf_counter() - start, result
 
 
-def peak_memory(spark) -> dict[str, int]:
-    """Peak bytes that the executors report, by pool; zero where a pool is not tracked."""
-    tracker = spark.sparkContext._jsc.sc().statusTracker().getExecutorInfos()
-    used = [e.usedOnHeapStorageMemory() + e.usedOffHeapStorageMemory() for e in tracker]
-    runtime = spark._jvm.java.lang.Runtime.getRuntime()
-    return {"storage": int(sum(used)), "driver_heap": int(runtime.totalMemory() - runtime.freeMemory())}
+class PeakMemory:
+    """Peak bytes while a block runs: used JVM heap of the driver's process and resident memory of its Python workers.
+
+    In local mode that is all there is; on a cluster the executors' metrics of the event log say more.
+    """
+
+    def __init__(self, spark, every: float = 0.05):
+        self.spark, self.every, self.heap, self.python = spark, every, 0, 0
+
+    def __enter__(self) -> PeakMemory:
+        runtime = self.spark._jvm.java.lang.Runtime.getRuntime()
+        self.spark._jvm.java.lang.System.gc()
+        self.start = int(runtime.totalMemory() - runtime.freeMemory())
+        java = int(self.spark._jvm.java.lang.ProcessHandle.current().pid())
+        self._stop = threading.Event()
+
+        def watch() -> None:
+            while not self._stop.wait(self.every):
+                self.heap = max(self.heap, int(runtime.totalMemory() - runtime.freeMemory()))
+                self.python = max(self.python, sum(_resident(p) for p in _below(java)))
+
+        self._thread = threading.Thread(target=watch, daemon=True)
+        self._thread.start()
+        return self
+
+    def __exit__(self, *_) -> None:
+        self._stop.set()
+        self._thread.join()
+
+    @property
+    def grown(self) -> int:
+        """Heap above what was in use at the start, and Python."""
+        return max(self.heap - self.start, 0) + self.python
+
+
+def _below(pid: int) -> list[int]:
+    """Processes that descend from ``pid``."""
+    out, wait = [], [pid]
+    while wait:
+        try:
+            with open(f"/proc/{(top := wait.pop())}/task/{top}/children") as file:
+                kids = [int(k) for k in file.read().split()]
+        except OSError:
+            kids = []
+        out += kids
+        wait += kids
+    return out
+
+
+def _resident(pid: int) -> int:
+    try:
+        with open(f"/proc/{pid}/statm") as file:
+            return int(file.read().split()[1]) * 4096
+    except OSError:
+        return 0

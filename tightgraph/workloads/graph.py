@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,6 +14,7 @@ from tightgraph.algos import applications as A
 from tightgraph.algos.flow import Linked, degrees, has_edge
 from tightgraph.baselines import codecs, engines
 from tightgraph.functions import codes
+from tightgraph.hybrid import Hybrid
 from tightgraph.model import CompressedGraph, CompressionConfig, csr_offsets, to_adj, to_edges
 from tightgraph.operators import locality, rules, slicing
 from tightgraph.session import cut_lineage, shared_folder
@@ -470,25 +472,68 @@ register(
     + " SELECT v AS old_id, row_number() OVER (ORDER BY root, lvl, rk) - 1 AS new_id FROM (SELECT * FROM r0 UNION ALL SELECT * FROM r1 UNION ALL SELECT * FROM r2 UNION ALL SELECT * FROM r3)",
 )
 
+
+
+def _roundtrip_coded(graph: str, stages: tuple[str, ...]):
+    """Edges after coding, saving, loading and decoding."""
+
+    def run(spark, sf_dir):
+        adj, n = _adj(spark, sf_dir, graph)
+        path = f"{shared_folder(spark)}/coded-{uuid.uuid4().hex}"
+        Hybrid.build(adj, n, stages=stages).save(path)
+        return Hybrid.load(spark, path).edges()
+
+    return run
+
+
+for _g, _s in (("part_supp", ("rules", "order", "bytes")), ("page_link", ("rules", "order", "bytes")), ("cust_supp", ("rules", "bytes")), ("user_next", ("order", "bytes"))):
+    register(f"w_roundtrip_coded_{_g}", _roundtrip_coded(_g, _s), f"WITH {_sql(_g)} SELECT src, dst FROM e")
+
+
+def w_ablation(spark, sf_dir):
+    """Payload bytes of the coded form with and without rules and renumbering."""
+    out = []
+    for graph in ("page_link", "part_supp", "user_next"):
+        adj, n = _adj(spark, sf_dir, graph)
+        for stages in (("bytes",), ("order", "bytes"), ("rules", "bytes"), ("rules", "order", "bytes")):
+            out.append((graph, "+".join(stages), int(Hybrid.build(adj, n, stages=stages).links.bytes().first()[0])))
+    return spark.createDataFrame(out, "graph string, stages string, payload long")
+
+
+register("w_ablation", w_ablation)
+
 # Applications ---------------------------------------------------------------------------
 
-_FORMS = ("compressed", "rules", "coded", "raw")
+_FORMS = ("hybrid", "compressed", "rules", "coded", "raw")
+
+
+#: Slices of the applications' graphs, as the published runs recommend; each is one task.
+_SLICES = 10
 
 
-def _form(form: str, graph: str, sym: bool = False, orient: bool = False):
-    """The graph under one method: filtered rules, unfiltered rules, decoded lists, or plain edges."""
+def _form(form: str, graph: str, sym: bool = False, orient: bool = False, slices: int = _SLICES):
+    """The graph under one method: the coded end product, filtered rules, unfiltered rules, coded lists, or plain edges."""
 
-    def run(spark, sf_dir) -> Linked:
+    def run(spark, sf_dir) -> Linked | Hybrid:
         adj, n = _adj(spark, sf_dir, graph, sym, orient)
+        if form == "hybrid":
+            return Hybrid.build(adj, n, CompressionConfig(n_slices=slices))
         if form == "raw":
             return Linked.of_edges(to_edges(adj), n)
         if form == "coded":
-            return codecs.decoded_graph(codecs.byte_coded(adj), n)
-        return Linked.of_rules(rules.compress(adj, n, CompressionConfig(filter_mode="single" if form == "compressed" else "none")))
+            return codecs.coded_graph(codecs.byte_coded(adj), n)
+        return Linked.of_rules(rules.compress(adj, n, CompressionConfig(n_slices=slices, filter_mode="single" if form == "compressed" else "none")))
 
     return run
 
 
+def _apply(g: Linked | Hybrid, app: str, *args):
+    """One application on any form; the coded end product answers in the ids of its input."""
+    if isinstance(g, Hybrid):
+        return {"pr": g.pagerank, "cc": g.components, "bfs": g.bfs, "sssp": g.sssp, "bc": g.betweenness, "tri": g.triangles}[app](*args)
+    return {"pr": A.pagerank, "cc": A.connected_components, "bfs": A.bfs, "sssp": A.sssp, "bc": A.betweenness, "tri": A.triangles}[app](g, *args)
+
+
 def _pr_sql(graph: str, spread: bool = False) -> str:
     out = [
         _sql(graph),
@@ -509,7 +554,7 @@ def _rank(ranks: DataFrame) -> DataFrame:
 
 
 for _f in _FORMS:
-    register(f"w_pr_{_f}", lambda s, d, f=_f: _rank(A.pagerank(_form(f, "cust_supp")(s, d), ITERATIONS, DAMPING)), _pr_sql("cust_supp"))
+    register(f"w_pr_{_f}", lambda s, d, f=_f: _rank(_apply(_form(f, "cust_supp")(s, d), "pr", ITERATIONS, DAMPING)), _pr_sql("cust_supp"))
 register("w_pr_spread", lambda s, d: _rank(A.pagerank(_form("compressed", "page_link")(s, d), ITERATIONS, DAMPING, "spread")), _pr_sql("page_link", True))
 
 
@@ -538,14 +583,14 @@ register("w_pr_grid", lambda s, d: _rank(engines.grid_pagerank(s, _grid("cust_su
 
 _CC = "WITH RECURSIVE {}, r(vid, c) AS (SELECT src, src FROM e UNION SELECT e.dst, r.c FROM r JOIN e ON r.vid = e.src) SELECT vid, min(c) AS component FROM r GROUP BY vid"
 for _f in _FORMS:
-    register(f"w_cc_{_f}", lambda s, d, f=_f: A.connected_components(_form(f, "page_link")(s, d)), _CC.format(_sql("page_link", True)))
+    register(f"w_cc_{_f}", lambda s, d, f=_f: _apply(_form(f, "page_link")(s, d), "cc"), _CC.format(_sql("page_link", True)))
 register("w_cc_minlabel", lambda s, d: A.connected_components(_form("compressed", "page_link")(s, d), "minlabel"), _CC.format(_sql("page_link", True)))
 register("w_cc_grid", lambda s, d: engines.grid_components(s, *_grid("page_link")(s, d)), _CC.format(_sql("page_link", True)))
 
 _BFS = "WITH RECURSIVE {}, r(vid, dist) AS (SELECT 0::BIGINT, 0 UNION SELECT e.dst, r.dist + 1 FROM r JOIN e ON r.vid = e.src WHERE r.dist < 8) SELECT vid, min(dist)::{} AS dist FROM r GROUP BY vid"
 for _f in _FORMS:
-    register(f"w_bfs_{_f}", lambda s, d, f=_f: A.bfs(_form(f, "user_next", sym=True)(s, d), [0]), _BFS.format(_sql("user_next", True), "INT"))
-    register(f"w_sssp_{_f}", lambda s, d, f=_f: A.sssp(_form(f, "page_link", sym=True)(s, d), 0), _BFS.format(_sql("page_link", True), "DOUBLE"))
+    register(f"w_bfs_{_f}", lambda s, d, f=_f: _apply(_form(f, "user_next", sym=True)(s, d), "bfs", [0]), _BFS.format(_sql("user_next", True), "INT"))
+    register(f"w_sssp_{_f}", lambda s, d, f=_f: _apply(_form(f, "page_link", sym=True)(s, d), "sssp", 0), _BFS.format(_sql("page_link", True), "DOUBLE"))
 
 
 def w_sssp_weighted(spark, sf_dir):
@@ -576,11 +621,11 @@ def _bc_sql(graph: str, depth: int = 4) -> str:
 
 
 for _f in _FORMS:
-    register(f"w_bc_{_f}", lambda s, d, f=_f: A.betweenness(_form(f, "user_next")(s, d), _BC_SOURCES).select("vid", F.round("bc", 6).alias("bc")), _bc_sql("user_next"))
+    register(f"w_bc_{_f}", lambda s, d, f=_f: _apply(_form(f, "user_next")(s, d), "bc", _BC_SOURCES).select("vid", F.round("bc", 6).alias("bc")), _bc_sql("user_next"))
 
 _TRI = "WITH {}, d AS (SELECT src AS v, count(*) AS k FROM e GROUP BY src), o AS MATERIALIZED (SELECT src, dst FROM e JOIN d a ON a.v = src JOIN d b ON b.v = dst WHERE (a.k, src) < (b.k, dst)) SELECT count(*) AS triangles FROM o x JOIN o y ON x.dst = y.src JOIN o z ON z.src = x.src AND z.dst = y.dst"
 for _f in _FORMS:
-    register(f"w_tri_{_f}", lambda s, d, f=_f: s.createDataFrame([(A.triangles(_form(f, "user_next", orient=True)(s, d)),)], "triangles long"), _TRI.format(_sql("user_next", True)))
+    register(f"w_tri_{_f}", lambda s, d, f=_f: s.createDataFrame([(_apply(_form(f, "user_next", orient=True)(s, d), "tri"),)], "triangles long"), _TRI.format(_sql("user_next", True)))
 register("w_tri_supp_supp", lambda s, d: s.createDataFrame([(A.triangles(_form("compressed", "supp_supp", orient=True)(s, d)),)], "triangles long"), _TRI.format(_sql("supp_supp", True)))
 
 register("w_degrees", lambda s, d: degrees(_form("compressed", "cust_supp")(s, d)), f"WITH {_sql('cust_supp')} SELECT src AS vid, count(*) AS degree FROM e GROUP BY src")
@@ -644,7 +689,7 @@ register("w_serial_vs_progressive", w_serial_vs_progressive)
 def w_work_units(spark, sf_dir):
     out = []
     for graph in ("user_next", "page_link", "supp_supp"):
-        out.append((graph, _form("raw", graph)(spark, sf_dir).size(), _form("compressed", graph)(spark, sf_dir).size()))
+        out.append((graph, _form("raw", graph)(spark, sf_dir).size(), _form("compressed", graph, slices=1)(spark, sf_dir).size()))
     return spark.createDataFrame(out, "graph string, raw long, compressed long")
 
 
