@@ -7,11 +7,23 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import SparkSession
 
 #: Texts are worked on in runs of about so many bytes, so memory does not follow the batch size of the session.
 RUN_BYTES = 1 << 20
 
 
+#: Bytes of an Arrow batch that Spark sends to Python; texts differ in length by orders of magnitude, so rows are no bound.
+BATCH_BYTES = 4 << 20
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Bound what travels to Python at once, for this session from now on; a lower bound that is set stays."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if int(str(spark.conf.get(name)).removesuffix("b") or 0) > BATCH_BYTES:
+        spark.conf.set(name, f"{BATCH_BYTES}b")
+
+
 def runs(batch: pa.RecordBatch, column: str, limit: int = RUN_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows with about ``limit`` bytes in ``column``, one row at least."""
     if batch.num_rows == 0:

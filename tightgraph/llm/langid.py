@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tightgraph.llm.batches import runs
+from tightgraph.llm.batches import bounded_batches, runs
 
 UNKNOWN = "und"
 PROFILE_SIZE = 300
@@ -191,6 +191,7 @@ def accept(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", min_
     A text in letters that no profile knows has score 0 and goes: the corpus has no language
     that it could be. Nothing is evaluated here, so the profiles count all rows that have a language.
     """
+    bounded_batches(docs.sparkSession)
     profiles = fit(docs, text_col, lang_col, size)
     return _filtered(docs, profiles, text_col, min_score)
 

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tightgraph.llm.batches import runs
+from tightgraph.llm.batches import bounded_batches, runs
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -361,6 +361,7 @@ def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "te
     The model file is read on the driver and travels with the tasks; vocabularies are of a
     fixed size, whatever the data.
     """
+    bounded_batches(docs.sparkSession)
     with open(model_path, "rb") as file:
         raw = file.read()
     rows = docs.select(*[F.col(k).alias(f"k{i}") for i, k in enumerate(keep)], F.col(text_col).cast("string").alias("text"))

@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tightgraph.llm.batches import runs
+from tightgraph.llm.batches import bounded_batches, runs
 from tightgraph.llm.sampling import sampled_keys
 
 KINDS = ("email", "ip", "card", "phone")
@@ -424,6 +424,7 @@ def mask(text: str, spans: dict[str, list[Span]]) -> str:
 
 def redact(docs: DataFrame, text_col: str = "text", length_col: str | None = "n_chars", field: Field | None = None, min_probability: float = MIN_PROBABILITY) -> DataFrame:
     """``docs`` with personal data masked in its texts and, where there is one, the length column brought up to date; null stays null."""
+    bounded_batches(docs.sparkSession)
     field = field if field is not None else fit(docs, text_col)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
