@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -24,6 +26,26 @@ def bounded_batches(spark: SparkSession) -> None:
         spark.conf.set(name, f"{BATCH_BYTES}b")
 
 
+def brief_shuffles(spark: SparkSession) -> None:
+    """Let the files of a shuffle go when the query that made them ends, for this session from now on.
+
+    What a later step reads stands in the shared folder by then; within a query lost files are made anew.
+    """
+    spark.conf.set("spark.sql.classic.shuffleDependency.fileCleanup.enabled", "true")
+
+
+@cache
+def _trim():
+    return getattr(ctypes.CDLL(None), "malloc_trim", None)
+
+
+def give_back() -> None:
+    """Return freed memory to the system: workers live on between tasks and share the executor's memory with the JVM."""
+    pa.default_memory_pool().release_unused()
+    if trim := _trim():
+        trim(0)
+
+
 def runs(batch: pa.RecordBatch, column: str, limit: int = RUN_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows with about ``limit`` bytes in ``column``, one row at least."""
     if batch.num_rows == 0:
@@ -33,6 +55,7 @@ def runs(batch: pa.RecordBatch, column: str, limit: int = RUN_BYTES) -> Iterator
     cuts = [0, *(np.flatnonzero(np.diff(run)) + 1).tolist(), batch.num_rows]
     for a, b in zip(cuts, cuts[1:]):
         yield batch.slice(a, b - a)
+    give_back()
 
 
 def utf8(batch: pa.RecordBatch, column: str) -> list[bytes]:
