@@ -234,7 +234,7 @@ def test_pieces_are_best_and_exact(texts):
     public = sentencepiece.SentencePieceProcessor(model_proto=raw)
     assert all(public.decode(list(c)) == t for c, t in zip(coded, sample) if t.strip() == t)
     for unit in sorted({u for t in sample[:20] for u in encoder._units(t)}):
-        ids = encoder.known[unit]
+        ids = np.frombuffer(encoder.known[unit], np.int32).tolist()
         if all(model.kinds[k] == 1 for k in ids):
             assert sum(model.scores[k] for k in ids) == pytest.approx(_best(model, unit))
             assert "".join(model.pieces[k] for k in ids) == unit

@@ -41,7 +41,7 @@ _BASE = np.uint64(0x9E3779B97F4A7C15)
 #: Units of more characters, which seldom share their length, are solved one at a time by the same recurrence over a dictionary; the ids do not depend on it.
 LONG_UNIT = 96
 #: Units remembered by a task before it starts anew.
-CACHE_UNITS = 100_000
+CACHE_UNITS = 300_000
 _NORMAL, _UNKNOWN, _CONTROL, _USER, _UNUSED, _BYTE = 1, 2, 3, 4, 5, 6
 
 
@@ -274,6 +274,11 @@ def _solve_long(model: PieceModel, unit: str) -> tuple[int, ...]:
     return tuple(x for part in reversed(out) for x in part)
 
 
+def _packed(ids: tuple[int, ...]) -> bytes:
+    """Ids as the bytes that a text's array takes over."""
+    return array("i", ids).tobytes()
+
+
 class Encoder:
     """Encodes and decodes texts with one model; remembers the units it has met.
 
@@ -284,7 +289,8 @@ class Encoder:
     def __init__(self, model: PieceModel, method: str = "viterbi", long_unit: int = LONG_UNIT):
         if method not in ("viterbi", "merges"):
             raise ValueError(f"unknown method {method}")
-        self.model, self.known, self.long_unit = model, {}, long_unit
+        self.model, self.long_unit = model, long_unit
+        self.known: dict[str, bytes] = {}
         self.solve = viterbi if method == "viterbi" else merge_pairs
         self.cut = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall if model.cuttable else lambda t: [t] if t else []
 
@@ -304,21 +310,15 @@ class Encoder:
         lengths: dict[int, list[str]] = {}
         for u in sorted(fresh):
             if len(u) > self.long_unit and self.solve is viterbi:
-                self.known[u] = _solve_long(self.model, u)
+                self.known[u] = _packed(_solve_long(self.model, u))
             else:
                 lengths.setdefault(len(u), []).append(u)
         for units in lengths.values():
             step = max(1, 400_000 // (16 * len(units[0])))  # rows that fit a few megabytes
             for k in range(0, len(units), step):
                 part = units[k : k + step]
-                self.known.update(zip(part, self.solve(self.model, part)))
-        out = []
-        for units in cut:
-            ids = array("i")
-            for found in map(self.known.__getitem__, units):
-                ids.extend(found)
-            out.append(ids)
-        return out
+                self.known.update(zip(part, map(_packed, self.solve(self.model, part))))
+        return [array("i", b"".join(map(self.known.__getitem__, units))) for units in cut]
 
     def decode(self, ids: array | list[int]) -> str:
         raw = b"".join(map(self.model.raw_pieces.__getitem__, ids))
