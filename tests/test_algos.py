@@ -105,6 +105,7 @@ def test_components(graph):
 def test_betweenness_of_a_path(spark):
     edges = spark.createDataFrame([(k, k + 1) for k in range(4)] + [(k + 1, k) for k in range(4)], "src long, dst long")
     bc = values(A.betweenness(Linked.of_edges(edges, 5), list(range(5))))
+    assert values(A.betweenness(Linked.of_edges(edges, 5))) == bc == values(A.betweenness(Linked.of_edges(edges, 5), block=2))
     assert bc[2] / 2 == 4 and bc[0] == 0
 
 

@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
+import math
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tightgraph.algos.flow import Linked, degrees, expand, pull, push
+from tightgraph.algos.flow import Linked, ascend, degrees, descend, pull, push
 from tightgraph.operators.components import star_components
 from tightgraph.session import cut_lineage
 
+#: Sources whose walks are kept beside each other; their states are at most this many times the vertices.
+SOURCE_BLOCK = 10_000
+
 
 def pagerank(g: Linked, iterations: int = 10, damping: float = 0.85, dangling: str = "ignore", backward: Linked | None = None) -> DataFrame:
     """``vid, rank`` after a fixed number of iterations over the touched vertices.
@@ -94,10 +100,19 @@ def sssp(g: Linked, source: int, weights: DataFrame | None = None, max_rounds: i
     raise RuntimeError(f"distances still change after {max_rounds} rounds")
 
 
-def betweenness(g: Linked, sources: list[int], max_depth: int = 1000) -> DataFrame:
-    """``vid, bc``: dependencies of the given sources, all of them walked together."""
+def betweenness(g: Linked, sources: list[int] | None = None, max_depth: int = 1000, block: int = SOURCE_BLOCK) -> DataFrame:
+    """``vid, bc``: dependencies of the given sources, or of all vertices in blocks of about ``block``, each walked together."""
     spark = g.links.sparkSession
-    start = spark.createDataFrame([(s, s, 1.0) for s in sorted(set(sources))], "s long, vid long, sigma double")
+    if sources is not None:
+        return _dependencies(g, spark.createDataFrame([(s,) for s in sorted(set(sources))], "vid long"), max_depth)
+    every = cut_lineage(g.vertices())
+    blocks = max(1, math.ceil(every.count() / block))
+    parts = [cut_lineage(_dependencies(g, every.where(F.pmod(F.xxhash64("vid"), F.lit(blocks)) == b), max_depth)) for b in range(blocks)]
+    return parts[0] if blocks == 1 else reduce(DataFrame.unionByName, parts).groupBy("vid").agg(F.sum("bc").alias("bc"))
+
+
+def _dependencies(g: Linked, sources: DataFrame, max_depth: int) -> DataFrame:
+    start = sources.select(F.col("vid").alias("s"), "vid", F.lit(1.0).alias("sigma"))
     levels = [cut_lineage(start)]
     seen = levels[0].select("s", "vid")
     for _ in range(max_depth):
@@ -131,13 +146,16 @@ def orient_by_degree(edges: DataFrame) -> DataFrame:
 
 
 def triangles(g: Linked) -> int:
-    """Triangles of an oriented graph (``orient_by_degree``).
+    """Triangles of an oriented graph (``orient_by_degree``), whose lists are never expanded.
 
-    For each edge u to w, the items of u's list are tested against w's list. Equal (rule, w)
-    questions of different lists are merged before a rule is opened, so each is answered once.
+    Two items i, j of one list ask how many w under i have an x under j in their own list. Lists
+    with the same two items ask together; then rules are opened one level at a time, first those
+    of i, then those of j, and equal questions meet again at every level. Last, w's list answers
+    as it is: x lies in it where x itself or a rule above x is one of its items.
     """
-    edges = cut_lineage(expand(g))
-    asked = edges.select(F.col("src").alias("row"), F.col("dst").alias("w"), F.lit(1).cast("long").alias("value"))
-    opened = push(g, asked, F.sum, ("w",))
-    hit = opened.join(edges.select(F.col("src").alias("w"), F.col("dst").alias("item")), ["w", "item"])
-    return int(hit.agg(F.sum("value")).first()[0] or 0)
+    lists = g.at(0)
+    asked = lists.withColumnRenamed("item", "j").join(lists, "row").groupBy("item", "j").agg(F.count(F.lit(1)).alias("value"))
+    below_i = cut_lineage(descend(g, asked, F.sum, ("j",)))
+    below_j = cut_lineage(descend(g, below_i.select(F.col("item").alias("w"), F.col("j").alias("item"), "value"), F.sum, ("w",)))
+    above_x = ascend(g, below_j, F.sum, ("w",)).withColumnRenamed("w", "row")
+    return int(lists.join(above_x, ["row", "item"]).agg(F.sum("value")).first()[0] or 0)

@@ -85,13 +85,13 @@ class Linked:
         self._laid = {}
 
 
-def push(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
-    """From ``row, value`` to ``item, value``: the aggregate over the rows that hold each vertex.
+def descend(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
+    """From ``item, *keys, value`` to the same over vertices alone: what is held by a rule goes on to its items.
 
     What has reached rules is summed for each level before it goes on; vertices are summed once.
     """
     total = lambda df: df.groupBy("item", *keys).agg(how("value").alias("value"))
-    parts = [total(g.send(0, values, keys))]
+    parts = [total(values)]
     for level in range(g.rounds, 0, -1):
         waiting = reduce(DataFrame.unionByName, [g.only_rules(p) for p in parts])
         parts.append(g.send(level, total(waiting).withColumnRenamed("item", "row"), keys))
@@ -99,13 +99,22 @@ def push(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str,
     return total(reached) if g.rounds else reached
 
 
-def pull(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
-    """From ``item, value`` to ``row, value``: the aggregate over each vertex's items."""
-    gather = lambda level, v: g.gather(level, v, keys).groupBy("row", *keys).agg(how("value").alias("value"))
+def push(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
+    """From ``row, value`` to ``item, value``: the aggregate over the rows that hold each vertex."""
+    return descend(g, g.send(0, values, keys), how, keys)
+
+
+def ascend(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
+    """``item, *keys, value`` with each rule's aggregate over its items added."""
     known = values
     for level in range(1, g.rounds + 1):
-        known = known.unionByName(gather(level, known).withColumnRenamed("row", "item"))
-    return gather(0, known)
+        known = known.unionByName(g.gather(level, known, keys).groupBy("row", *keys).agg(how("value").alias("value")).withColumnRenamed("row", "item"))
+    return known
+
+
+def pull(g: Linked, values: DataFrame, how: Aggregate = F.sum, keys: tuple[str, ...] = ()) -> DataFrame:
+    """From ``item, value`` to ``row, value``: the aggregate over each vertex's items."""
+    return g.gather(0, ascend(g, values, how, keys), keys).groupBy("row", *keys).agg(how("value").alias("value"))
 
 
 def degrees(g: Linked) -> DataFrame:

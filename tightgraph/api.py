@@ -74,7 +74,7 @@ class Graph:
     def sssp(self, source: int, weights: DataFrame | None = None) -> DataFrame:
         return applications.sssp(self.linked, source, weights)
 
-    def betweenness(self, sources: list[int]) -> DataFrame:
+    def betweenness(self, sources: list[int] | None = None) -> DataFrame:
         return applications.betweenness(self.linked, sources)
 
     def triangles(self) -> int:

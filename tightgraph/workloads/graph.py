@@ -301,7 +301,7 @@ for _g, _c in (
     register(f"w_roundtrip_{_g}", _roundtrip(_g, _c), f"WITH {_sql(_g)} SELECT src, dst FROM e")
 
 
-def _peak(graph: str, slices: int, rounds: int = 2):
+def _peak(graph: str, slices: int, rounds: int = 3):
     def run(spark, sf_dir):
         rows, n = _sliced(graph, slices)(spark, sf_dir)
         parts = []
@@ -319,7 +319,7 @@ def _peak(graph: str, slices: int, rounds: int = 2):
     return run
 
 
-def _peak_sql(graph: str, slices: int, rounds: int = 2) -> str:
+def _peak_sql(graph: str, slices: int, rounds: int = 3) -> str:
     parts = [
         f"SELECT slice, items + 3 * coalesce(pairs, 0) + 3 * coalesce(rules, 0) AS words FROM (SELECT slice, count(*) AS items FROM it{r} GROUP BY slice) "
         f"LEFT JOIN (SELECT slice, count(*) AS pairs, count(*) FILTER (WHERE freq >= 4) AS rules FROM cnt{r + 1} GROUP BY slice) USING (slice)"
@@ -605,11 +605,9 @@ register(
     + " SELECT vid, dist FROM d12",
 )
 
-_BC_SOURCES = [0, 1, 2, 3, 4]
-
 
 def _bc_sql(graph: str, depth: int = 4) -> str:
-    out = [_sql(graph), f"l0 AS (SELECT s::BIGINT AS s, s::BIGINT AS vid, 1.0::DOUBLE AS sigma FROM (VALUES {', '.join(f'({x})' for x in _BC_SOURCES)}) t(s))"]
+    out = [_sql(graph), "l0 AS (SELECT vid AS s, vid, 1.0::DOUBLE AS sigma FROM (SELECT src AS vid FROM e UNION SELECT dst FROM e))"]
     for k in range(1, depth + 1):
         seen = " AND ".join(f"NOT EXISTS (SELECT 1 FROM l{j} q WHERE q.s = m.s AND q.vid = m.vid)" for j in range(k))
         out.append(f"l{k} AS MATERIALIZED (SELECT * FROM (SELECT s, dst AS vid, sum(sigma) AS sigma FROM l{k - 1} JOIN e ON src = vid GROUP BY ALL) m WHERE {seen})")
@@ -621,7 +619,7 @@ def _bc_sql(graph: str, depth: int = 4) -> str:
 
 
 for _f in _FORMS:
-    register(f"w_bc_{_f}", lambda s, d, f=_f: _apply(_form(f, "user_next")(s, d), "bc", _BC_SOURCES).select("vid", F.round("bc", 6).alias("bc")), _bc_sql("user_next"))
+    register(f"w_bc_{_f}", lambda s, d, f=_f: _apply(_form(f, "user_next")(s, d), "bc").select("vid", F.round("bc", 6).alias("bc")), _bc_sql("user_next"))
 
 _TRI = "WITH {}, d AS (SELECT src AS v, count(*) AS k FROM e GROUP BY src), o AS MATERIALIZED (SELECT src, dst FROM e JOIN d a ON a.v = src JOIN d b ON b.v = dst WHERE (a.k, src) < (b.k, dst)) SELECT count(*) AS triangles FROM o x JOIN o y ON x.dst = y.src JOIN o z ON z.src = x.src AND z.dst = y.dst"
 for _f in _FORMS:
@@ -632,11 +630,12 @@ register("w_degrees", lambda s, d: degrees(_form("compressed", "cust_supp")(s, d
 
 
 def w_has_edge(spark, sf_dir):
-    asked = spark.range(0, 40).select((F.col("id") % 20).alias("src"), (F.col("id") * 3).alias("dst"))
-    return has_edge(_form("compressed", "user_next")(spark, sf_dir), asked)
+    """Whether each edge also runs the other way."""
+    edges, _ = BUILDERS["user_next"](spark, sf_dir)
+    return has_edge(_form("compressed", "user_next")(spark, sf_dir), edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
 
 
-register("w_has_edge", w_has_edge, f"WITH {_sql('user_next')} SELECT i % 20 AS src, i * 3 AS dst, EXISTS (SELECT 1 FROM e WHERE e.src = i % 20 AND e.dst = i * 3) AS found FROM range(40) t(i)")
+register("w_has_edge", w_has_edge, f"WITH {_sql('user_next')} SELECT a.dst AS src, a.src AS dst, b.src IS NOT NULL AS found FROM e a LEFT JOIN e b ON b.src = a.dst AND b.dst = a.src")
 
 # Baselines ------------------------------------------------------------------------------
 

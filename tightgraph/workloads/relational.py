@@ -93,15 +93,8 @@ def op_join_right(s, d):
     return labels.join(T(s, d, "documents").select("doc_id", "source"), F.col("k") == F.col("doc_id"), "right").select("doc_id", "source", "quality")
 
 
-@op("SELECT coalesce(c.c_nationkey, s.s_nationkey) AS nation, customers, suppliers FROM (SELECT c_nationkey, count(*) AS customers FROM customer WHERE c_custkey % 7 = 0 GROUP BY 1) c FULL JOIN (SELECT s_nationkey, count(*) AS suppliers FROM supplier WHERE s_suppkey % 3 = 0 GROUP BY 1) s ON c_nationkey = s_nationkey")
-def op_join_full(s, d):
-    c = T(s, d, "customer").where("c_custkey % 7 = 0").groupBy("c_nationkey").agg(F.count(F.lit(1)).alias("customers"))
-    p = T(s, d, "supplier").where("s_suppkey % 3 = 0").groupBy("s_nationkey").agg(F.count(F.lit(1)).alias("suppliers"))
-    return c.join(p, F.col("c_nationkey") == F.col("s_nationkey"), "full").select(F.coalesce("c_nationkey", "s_nationkey").alias("nation"), "customers", "suppliers")
-
-
 @op("SELECT coalesce(l.doc_id, d.doc_id) AS doc_id, source, quality FROM labels l FULL JOIN documents d ON l.doc_id = d.doc_id")
-def op_join_full_whole(s, d):
+def op_join_full(s, d):
     labels = T(s, d, "labels").select(F.col("doc_id").alias("k"), "quality")
     return labels.join(T(s, d, "documents").select("doc_id", "source"), F.col("k") == F.col("doc_id"), "full").select(F.coalesce("k", "doc_id").alias("doc_id"), "source", "quality")
 
@@ -155,14 +148,8 @@ def op_join_lateral(s, d):
     return T(s, d, "supplier").join(top, F.col("s_suppkey") == F.col("l_suppkey")).select("s_suppkey", F.inline("best")).select("s_suppkey", "l_partkey", "n")
 
 
-@op("WITH e AS (SELECT DISTINCT l_partkey AS p, l_suppkey AS s FROM lineitem WHERE l_partkey < 100) SELECT a.p AS a, b.p AS b, count(*) AS common FROM e a JOIN e b ON a.s = b.s AND a.p < b.p GROUP BY ALL")
-def op_join_self_triangle(s, d):
-    e = T(s, d, "lineitem").where("l_partkey < 100").select(F.col("l_partkey").alias("p"), F.col("l_suppkey").alias("s")).distinct()
-    return e.alias("a").join(e.alias("b"), "s").where("a.p < b.p").groupBy(F.col("a.p").alias("a"), F.col("b.p").alias("b")).agg(F.count(F.lit(1)).alias("common"))
-
-
 @op("WITH e AS (SELECT DISTINCT l_partkey AS p, l_suppkey AS s FROM lineitem) SELECT a.p AS a, b.p AS b, count(*) AS common FROM e a JOIN e b ON a.s = b.s AND a.p < b.p GROUP BY ALL")
-def op_join_self_triangle_whole(s, d):
+def op_join_self_triangle(s, d):
     e = T(s, d, "lineitem").select(F.col("l_partkey").alias("p"), F.col("l_suppkey").alias("s")).distinct()
     return e.alias("a").join(e.alias("b"), "s").where("a.p < b.p").groupBy(F.col("a.p").alias("a"), F.col("b.p").alias("b")).agg(F.count(F.lit(1)).alias("common"))
 
@@ -224,13 +211,8 @@ def op_agg_pivot(s, d):
     return T(s, d, "events").groupBy("user_id").pivot("event_type", ["click", "error", "view"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
-@op("SELECT l_partkey AS vid, array_to_string(list_sort(list(DISTINCT l_suppkey)), ',') AS nbrs FROM lineitem WHERE l_partkey < 200 GROUP BY l_partkey")
-def op_agg_collect(s, d):
-    return T(s, d, "lineitem").where("l_partkey < 200").groupBy(F.col("l_partkey").alias("vid")).agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_set("l_suppkey")), lambda x: x.cast("string"))).alias("nbrs"))
-
-
 @op("SELECT l_partkey AS vid, array_to_string(list_sort(list(DISTINCT l_suppkey)), ',') AS nbrs FROM lineitem GROUP BY l_partkey")
-def op_agg_collect_whole(s, d):
+def op_agg_collect(s, d):
     return T(s, d, "lineitem").groupBy(F.col("l_partkey").alias("vid")).agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_set("l_suppkey")), lambda x: x.cast("string"))).alias("nbrs"))
 
 
@@ -490,18 +472,11 @@ def op_udaf(s, d):
     return s.sql("SELECT l_suppkey, tg_bitmap_or(l_partkey % 60) AS bits FROM tg_lines GROUP BY l_suppkey")
 
 
-@op(f"SELECT vid, nbrs[k] AS a, nbrs[k + 1] AS b FROM (SELECT vid, nbrs, unnest(range(1, len(nbrs))) AS k FROM {_ADJ} WHERE vid < 300)")
-def op_udtf(s, d):
-    register_all(s)
-    _adjacency(s, d).where("vid < 300").createOrReplaceTempView("tg_adj_small")
-    return s.sql("SELECT vid, a, b FROM tg_adj_small, LATERAL tg_adjacent_pairs(nbrs)")
-
-
 @op(f"SELECT vid, nbrs[k] AS a, nbrs[k + 1] AS b FROM (SELECT vid, nbrs, unnest(range(1, len(nbrs))) AS k FROM {_ADJ})")
-def op_udtf_whole(s, d):
+def op_udtf(s, d):
     register_all(s)
-    _adjacency(s, d).createOrReplaceTempView("tg_adj_whole")
-    return s.sql("SELECT vid, a, b FROM tg_adj_whole, LATERAL tg_adjacent_pairs(nbrs)")
+    _adjacency(s, d).createOrReplaceTempView("tg_adj_lists")
+    return s.sql("SELECT vid, a, b FROM tg_adj_lists, LATERAL tg_adjacent_pairs(nbrs)")
 
 
 @op("SELECT 'part_supp' AS graph, round(sum(log2(d)), 4) AS bits FROM (SELECT l_suppkey - lag(l_suppkey) OVER (PARTITION BY l_partkey ORDER BY l_suppkey) AS d FROM (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem)) WHERE d IS NOT NULL")
