@@ -19,6 +19,10 @@ def edges(spark):
     return spark.createDataFrame(sorted(pairs), "src long, dst long").cache()
 
 
+def ranks(df):
+    return {r["vid"]: r["rank"] for r in df.collect()}
+
+
 def rows(frame):
     return sorted(tuple(round(x, 9) if isinstance(x, float) else x for x in r) for r in frame.collect())
 
@@ -42,7 +46,7 @@ def test_coded_graph_computes_like_the_plain_one(spark, edges, stages, tmp_path)
     built.save(f"file://{tmp_path}/g")
     g = Hybrid.load(spark, f"file://{tmp_path}/g")
     assert g.stages == stages and rows(g.edges()) == rows(edges)
-    assert rows(g.pagerank(2)) == rows(A.pagerank(plain, 2))
+    assert ranks(g.pagerank(2)) == pytest.approx(ranks(A.pagerank(plain, 2)), rel=0, abs=1e-12)
     if stages != ("rules", "order", "bytes"):
         return
     assert rows(g.components()) == rows(A.connected_components(plain))
