@@ -6,6 +6,7 @@ import duckdb
 import pytest
 
 from tightgraph import workloads
+from tightgraph.baselines import codecs
 
 
 @pytest.fixture(scope="module")
@@ -24,3 +25,10 @@ def test_distances_equal_sql_where_paths_are_long(spark, chain, form):
     want = con.sql(workloads.ORACLE_SQL[f"w_sssp_{form}"]).fetchall()
     got = workloads.QUERIES[f"w_sssp_{form}"](spark, chain).collect()
     assert sorted(map(tuple, got)) == sorted(want)
+
+
+def test_overlap_with_the_list_before_crosses_ranges(spark):
+    lists = {0: [7, 8], 4095: [7, 9], 4096: [7, 9, 10], 20_000: [9, 10], 20_001: [1], 70_000: [1, 2]}
+    adj = spark.createDataFrame(sorted(lists.items()), "vid long, nbrs array<long>")
+    got = {r["vid"]: r["shared"] for r in codecs.window_one_overlap(adj).collect()}
+    assert got == {0: 0, 4095: 1, 4096: 2, 20_000: 2, 20_001: 0, 70_000: 1}
