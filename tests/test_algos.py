@@ -102,6 +102,26 @@ def test_components(graph):
     assert values(A.connected_components(small)) == expect == values(A.connected_components(small, "minlabel"))
 
 
+def test_betweenness_by_held_graph_equals_the_joined_form(spark, graph):
+    _, compressed, plain, _ = graph
+    rows = lambda df: sorted((r["vid"], round(r["bc"], 9)) for r in df.collect())
+    want = rows(A.betweenness(plain, held=0))
+    assert rows(A.betweenness(plain)) == want == rows(A.betweenness(compressed))
+    some = rows(A.betweenness(plain, [3, 5, 99], held=0))
+    assert some == rows(A.betweenness(compressed, [3, 5, 99]))
+
+
+def test_held_walks_sum_over_several_groups_of_sources(spark, monkeypatch):
+    from tightgraph.algos import walks
+
+    edges = spark.createDataFrame([(a, (a + k) % 40) for a in range(40) for k in (1, 7, 11)], "src long, dst long")
+    g = Linked.of_edges(edges, 40)
+    want = {r["vid"]: r["bc"] for r in A.betweenness(g, held=0).collect()}
+    monkeypatch.setattr(walks, "GATHERED", 360)
+    got = {r["vid"]: r["bc"] for r in A.betweenness(g).collect()}
+    assert got.keys() == want.keys() and max(abs(got[v] - want[v]) for v in want) < 1e-9
+
+
 def test_betweenness_of_a_path(spark):
     edges = spark.createDataFrame([(k, k + 1) for k in range(4)] + [(k + 1, k) for k in range(4)], "src long, dst long")
     bc = values(A.betweenness(Linked.of_edges(edges, 5), list(range(5))))
