@@ -32,3 +32,19 @@ def test_overlap_with_the_list_before_crosses_ranges(spark):
     adj = spark.createDataFrame(sorted(lists.items()), "vid long, nbrs array<long>")
     got = {r["vid"]: r["shared"] for r in codecs.window_one_overlap(adj).collect()}
     assert got == {0: 0, 4095: 1, 4096: 2, 20_000: 2, 20_001: 0, 70_000: 1}
+
+
+@pytest.mark.parametrize("name", ["w_subset_bound", "w_pair_bound"])
+def test_bounds_are_those_of_the_given_tables(spark, chain, name):
+    """Other pages and events give other rows, and all equal the SQL."""
+    duckdb.sql(f"COPY (SELECT i AS event_id, TIMESTAMP '2024-01-01' + INTERVAL (i) MINUTE AS ts, (i * i) % 7 AS user_id FROM range(60) t(i)) TO '{chain}/events.parquet'")
+    found = []
+    for folder in (chain, "/root/testdata/sf0.001"):
+        con = duckdb.connect()
+        for t in ("pages", "events"):
+            con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+        want = con.sql(workloads.ORACLE_SQL[name])
+        got = workloads.QUERIES[name](spark, folder).select(*want.columns)
+        found.append(sorted(map(tuple, got.collect())))
+        assert found[-1] == sorted(want.fetchall())
+    assert found[0] != found[1]
