@@ -208,3 +208,12 @@ def test_serial_rules_lose_nothing(spark):
     g = engines.serial_rules(spark.createDataFrame([(v, x) for v, x in lists.items()], "vid long, nbrs array<long>"), 10)
     assert [(r.rid, r.body, r.replaced) for r in g.rules.orderBy("rid").collect()][0] == (10, [1, 2], 6)
     assert {r.vid: r.nbrs for r in rules.decompress(g).collect()} == lists
+
+
+def test_triangles_of_dense_lists_ask_no_questions(spark, monkeypatch):
+    every = spark.createDataFrame(list(itertools.combinations(range(40), 2)), "src long, dst long")
+    oriented = A.orient_by_degree(every)
+    assert A.triangles(Linked.of_edges(oriented, 40), held=0) == 9880
+    monkeypatch.setattr(A, "descend", None)
+    assert A.triangles(Linked.of_edges(oriented, 40)) == 9880
+    assert A.triangles(Linked.of_rules(rules.compress(to_adj(oriented), 40))) == 9880
