@@ -141,3 +141,12 @@ def test_bad_lists_are_refused(spark):
 def test_pair_counts_need_one_exchange(spark):
     plan = rules.pair_counts(adj(spark, SHARED).selectExpr("0 AS slice", "*"))._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 1 and "SinglePartition" not in plan
+
+
+def test_budget_slices_are_not_compared_with_every_range(spark, capsys):
+    adj = spark.createDataFrame([(v, [50]) for v in range(0, 40, 2)], "vid long, nbrs array<long>")
+    cut = slicing.slice_by_budget(adj, 51, 150, stride=1)
+    assert [r["slice"] for r in cut.orderBy("vid").collect()] == [v // 4 for v in range(0, 40, 2)]
+    cut.explain()
+    assert "NestedLoop" not in capsys.readouterr().out
+
