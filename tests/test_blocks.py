@@ -7,6 +7,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from tightgraph import measures
+from tightgraph.functions import codes
 from tightgraph.model import CompressedGraph, CompressionConfig, to_adj, to_edges
 from tightgraph.operators import blocks, locality, rules
 from tightgraph.plans import planner
@@ -106,7 +108,7 @@ def test_ids_that_repeat_leave_lists_to_edges(spark, tmp_path):
 
 
 @pytest.mark.parametrize("first", ["skip", "source"])
-def test_gaps_of_arrays_are_those_of_columns(spark, first):
+def test_gaps_and_bytes_of_arrays_are_those_of_columns(spark, first):
     """Lists out of order, with a repeated item, with large, negative and no items."""
     lists = [(5, [9, 2, 4]), (0, [7]), (1, []), (2, [3, 3, 8]), (3, [1 << 40, 1, 130]), (4, [-5, 200]), (6, None), (300, [1, 2, 20_000, 3_000_000])]
     adj = spark.createDataFrame(lists, "vid long, nbrs array<long>")
@@ -117,5 +119,7 @@ def test_gaps_of_arrays_are_those_of_columns(spark, first):
         own = own + F.coalesce(F.log2(F.abs(F.get(nbrs, 0) - F.col("vid")) + 1), F.lit(0.0))
     want = adj.agg(F.sum(own)).first()[0]
     assert locality.log_gap(adj, first).first()[0] == pytest.approx(want, rel=1e-14)
+    coded = F.aggregate(F.transform(codes.gap_values(F.col("vid"), nbrs), codes.varint_len), F.lit(0).cast("long"), lambda acc, x: acc + x)
+    assert tuple(measures.varint_payload(adj).first()) == (adj.agg(F.sum(coded)).first()[0], len(lists))
     none = adj.limit(0)
-    assert locality.log_gap(none, first).first()[0] == 0.0
+    assert locality.log_gap(none, first).first()[0] == 0.0 and tuple(measures.varint_payload(none).first()) == (0, 0)
