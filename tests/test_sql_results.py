@@ -27,6 +27,19 @@ def test_distances_equal_sql_where_paths_are_long(spark, chain, form):
     assert sorted(map(tuple, got)) == sorted(want)
 
 
+@pytest.mark.parametrize("form", ["compressed", "rules"])
+def test_distances_equal_sql_where_page_ids_have_gaps(spark, tmp_path, form):
+    """Page ids beyond the number of pages and links, as in tables repeated with shifted keys; some are what rules would be called."""
+    links = " || ".join(f"'href=\"{x}' || i % 2 || '\"'" for x in "abc")
+    rows = f"SELECT CASE WHEN i < 50 THEN i ELSE i + 165 END AS page_id, 'http://h' AS url, {links} || CASE WHEN i < 2 THEN 'href=\"d\"' ELSE '' END AS html FROM range(210) t(i)"
+    duckdb.sql(f"COPY ({rows}) TO '{tmp_path}/pages.parquet'")
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet'")
+    want = con.sql(workloads.ORACLE_SQL[f"w_sssp_{form}"]).fetchall()
+    got = workloads.QUERIES[f"w_sssp_{form}"](spark, str(tmp_path)).collect()
+    assert sorted(map(tuple, got)) == sorted(want)
+
+
 def test_overlap_with_the_list_before_crosses_ranges(spark):
     lists = {0: [7, 8], 4095: [7, 9], 4096: [7, 9, 10], 20_000: [9, 10], 20_001: [1], 70_000: [1, 2]}
     adj = spark.createDataFrame(sorted(lists.items()), "vid long, nbrs array<long>")
