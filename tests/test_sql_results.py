@@ -27,7 +27,7 @@ def test_distances_equal_sql_where_paths_are_long(spark, chain, form):
     assert sorted(map(tuple, got)) == sorted(want)
 
 
-@pytest.mark.parametrize("form", ["compressed", "rules"])
+@pytest.mark.parametrize("form", ["hybrid", "compressed", "rules", "coded"])
 def test_distances_equal_sql_where_page_ids_have_gaps(spark, tmp_path, form):
     """Page ids beyond the number of pages and links, as in tables repeated with shifted keys; some are what rules would be called."""
     links = " || ".join(f"'href=\"{x}' || i % 2 || '\"'" for x in "abc")
