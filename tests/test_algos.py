@@ -217,3 +217,18 @@ def test_triangles_of_dense_lists_ask_no_questions(spark, monkeypatch):
     monkeypatch.setattr(A, "descend", None)
     assert A.triangles(Linked.of_edges(oriented, 40)) == 9880
     assert A.triangles(Linked.of_rules(rules.compress(to_adj(oriented), 40))) == 9880
+
+
+def test_held_walks_leave_out_what_sources_do_not_reach():
+    """Vertices 0 to 3 and 10 to 12 are apart; rule 20 stands for 2 and 3."""
+    from tightgraph.algos.walks import Held
+
+    links = np.array([(0, 1, 0), (1, 20, 0), (3, 0, 0), (10, 11, 0), (11, 12, 0), (20, 2, 1), (20, 3, 1)])
+    ids, place = np.unique(links[:, :2], return_inverse=True)
+    g = Held.of(ids, *place.reshape(-1, 2).T, links[:, 2])
+    for start, steps, want in ((0, 9, [0, 1, 2, 3, 20]), (0, 1, [0, 1]), (10, 9, [10, 11, 12]), (12, 9, [12])):
+        part, places = g.around(np.searchsorted(ids, [start]), steps)
+        assert part.ids.tolist() == ids[places].tolist() == want
+        whole, some = g.dependencies(np.searchsorted(ids, [start]), steps)
+        assert (whole[places] == part.dependencies(np.searchsorted(part.ids, [start]), steps)[0]).all()
+        assert set(np.flatnonzero(some)) <= set(places)

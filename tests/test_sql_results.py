@@ -40,6 +40,18 @@ def test_distances_equal_sql_where_page_ids_have_gaps(spark, tmp_path, form):
     assert sorted(map(tuple, got)) == sorted(want)
 
 
+@pytest.mark.parametrize("form", ["compressed"])
+def test_betweenness_equals_sql_where_paths_are_long(spark, tmp_path, form):
+    """Users in a ring with a short cut; the SQL walks four steps."""
+    rows = "SELECT i AS event_id, TIMESTAMP '2024-01-01' + INTERVAL (i) MINUTE AS ts, (CASE WHEN i < 24 THEN i % 12 ELSE 3 * i % 12 END)::BIGINT AS user_id FROM range(32) t(i)"
+    duckdb.sql(f"COPY ({rows}) TO '{tmp_path}/events.parquet'")
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    want = con.sql(workloads.ORACLE_SQL[f"w_bc_{form}"]).fetchall()
+    got = workloads.QUERIES[f"w_bc_{form}"](spark, str(tmp_path)).collect()
+    assert sorted(map(tuple, got)) == sorted(want)
+
+
 def test_overlap_with_the_list_before_crosses_ranges(spark):
     lists = {0: [7, 8], 4095: [7, 9], 4096: [7, 9, 10], 20_000: [9, 10], 20_001: [1], 70_000: [1, 2]}
     adj = spark.createDataFrame(sorted(lists.items()), "vid long, nbrs array<long>")
