@@ -40,7 +40,7 @@ def test_distances_equal_sql_where_page_ids_have_gaps(spark, tmp_path, form):
     assert sorted(map(tuple, got)) == sorted(want)
 
 
-@pytest.mark.parametrize("form", ["hybrid", "compressed"])
+@pytest.mark.parametrize("form", ["hybrid", "compressed", "raw"])
 def test_betweenness_equals_sql_where_paths_are_long(spark, tmp_path, form):
     """Users in a ring with a short cut; the SQL walks four steps."""
     rows = "SELECT i AS event_id, TIMESTAMP '2024-01-01' + INTERVAL (i) MINUTE AS ts, (CASE WHEN i < 24 THEN i % 12 ELSE 3 * i % 12 END)::BIGINT AS user_id FROM range(32) t(i)"
